@@ -5,6 +5,12 @@ from __future__ import annotations
 from .common import table
 
 
+def op4_fingerprints(spark, sf_dir):
+    from .fingerprints import fingerprints
+
+    return fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op6_sharding(spark, sf_dir):
     from .sharding import shard_documents
 
@@ -17,7 +23,7 @@ def op10_mixing(spark, sf_dir):
     return mix_plan(table(spark, sf_dir, "documents"), max_passes=2.0)
 
 
-QUERIES = {f.__name__: f for f in (op6_sharding, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op4_fingerprints, op6_sharding, op10_mixing)}
 ORACLES: dict[str, str] = {}
 
 
