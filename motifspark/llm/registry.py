@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from .common import table
+import uuid
+
+from motifspark import _tokenizer_assets
+
+from .common import shared_dir, table
 
 
 def op4_fingerprints(spark, sf_dir):
@@ -17,13 +21,26 @@ def op6_sharding(spark, sf_dir):
     return shard_documents(table(spark, sf_dir, "documents"), shards=8, vnodes=64, law="rows")
 
 
+def op7_transport_streams(spark, sf_dir):
+    from .media import media_features
+
+    return media_features(table(spark, sf_dir, "documents"))
+
+
+def op8_token_ids(spark, sf_dir):
+    from .tokenids import token_ids
+
+    out = f"{shared_dir(spark)}/token-ids-{uuid.uuid4().hex}"
+    return token_ids(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), out)
+
+
 def op10_mixing(spark, sf_dir):
     from .mixing import mix_plan
 
     return mix_plan(table(spark, sf_dir, "documents"), max_passes=2.0)
 
 
-QUERIES = {f.__name__: f for f in (op4_fingerprints, op6_sharding, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op4_fingerprints, op6_sharding, op7_transport_streams, op8_token_ids, op10_mixing)}
 ORACLES: dict[str, str] = {}
 
 
