@@ -9,6 +9,12 @@ from motifspark import _tokenizer_assets
 from .common import shared_dir, table
 
 
+def op2_token_counts(spark, sf_dir):
+    from .pieces import token_counts
+
+    return token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op4_fingerprints(spark, sf_dir):
     from .fingerprints import fingerprints
 
@@ -34,13 +40,19 @@ def op8_token_ids(spark, sf_dir):
     return token_ids(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), out)
 
 
+def op9_sentencepiece(spark, sf_dir):
+    from .pieces import encode_documents
+
+    return encode_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op10_mixing(spark, sf_dir):
     from .mixing import mix_plan
 
     return mix_plan(table(spark, sf_dir, "documents"), max_passes=2.0)
 
 
-QUERIES = {f.__name__: f for f in (op4_fingerprints, op6_sharding, op7_transport_streams, op8_token_ids, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op2_token_counts, op4_fingerprints, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing)}
 ORACLES: dict[str, str] = {}
 
 
