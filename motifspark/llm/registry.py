@@ -9,12 +9,24 @@ from motifspark import _tokenizer_assets
 from .common import shared_dir, table
 
 
+def op1_near_duplicates(spark, sf_dir):
+    from .neardup import classes
+
+    return classes(table(spark, sf_dir, "documents"))
+
+
 def op2_token_counts(spark, sf_dir):
     from .pieces import token_counts
 
     return token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op3_quality(spark, sf_dir):
+    from .quality import score_documents
+
+    return score_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_fingerprints(spark, sf_dir):
     from .fingerprints import fingerprints
 
@@ -52,7 +64,7 @@ def op10_mixing(spark, sf_dir):
     return mix_plan(table(spark, sf_dir, "documents"), max_passes=2.0)
 
 
-QUERIES = {f.__name__: f for f in (op2_token_counts, op4_fingerprints, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_token_counts, op3_quality, op4_fingerprints, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing)}
 ORACLES: dict[str, str] = {}
 
 
