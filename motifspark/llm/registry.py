@@ -33,6 +33,12 @@ def op4_fingerprints(spark, sf_dir):
     return fingerprints(table(spark, sf_dir, "documents"))
 
 
+def op5_substring_dedup(spark, sf_dir):
+    from .repeats import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op6_sharding(spark, sf_dir):
     from .sharding import shard_documents
 
@@ -64,7 +70,7 @@ def op10_mixing(spark, sf_dir):
     return mix_plan(table(spark, sf_dir, "documents"), max_passes=2.0)
 
 
-QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_token_counts, op3_quality, op4_fingerprints, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_token_counts, op3_quality, op4_fingerprints, op5_substring_dedup, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing)}
 ORACLES: dict[str, str] = {}
 
 
