@@ -70,7 +70,13 @@ def op10_mixing(spark, sf_dir):
     return mix_plan(table(spark, sf_dir, "documents"), max_passes=2.0)
 
 
-QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_token_counts, op3_quality, op4_fingerprints, op5_substring_dedup, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing)}
+def pipeline(spark, sf_dir):
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_token_counts, op3_quality, op4_fingerprints, op5_substring_dedup, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing, pipeline)}
 ORACLES: dict[str, str] = {}
 
 
