@@ -60,3 +60,11 @@ def range_of(value: Column, bounds: list[int]) -> Column:
         return F.lit(0)
     steps = F.from_json(F.lit(str(bounds)), "array<bigint>")  # folds to one literal
     return F.size(F.filter(steps, lambda b: b <= value))
+
+
+def unused(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name

@@ -8,8 +8,9 @@ document reads its block, finds the frame by the offsets and decompresses that f
 A document's ids are serialised as little-endian unsigned 16-bit integers where the vocabulary allows (else 32-bit).
 The dictionary is trained on the serialised ids of a bounded sample of documents (by hash of doc_id).
 
-Texts are cut at white space before encoding, as the tokenizer cuts them itself, and each distinct piece is encoded once
-per task (a bounded cache); texts that the cut may not suit are encoded whole.
+Texts are cut at white space before encoding, as the tokenizer cuts them itself, and words into runs of letters and of
+punctuation; what is distinct is encoded once per worker (bounded caches). Texts and words that the cut may not suit are
+encoded whole, by the library's own normaliser.
 """
 
 from __future__ import annotations
@@ -18,7 +19,9 @@ import hashlib
 import json
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
+from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -27,13 +30,39 @@ from pyspark.sql import functions as F
 from .common import LOWEST, partitions, quantile_bounds, range_of, written
 
 END_ID = 1
-#: Most pieces that a task keeps encoded.
-CACHE = 400_000
+#: Most parts of words that a worker keeps encoded.
+CACHE = 700_000
 #: About so many bytes of frames make a block.
 BLOCK_BYTES = 1 << 20
 SAMPLE_DOCS, SAMPLE_IDS, DICT_BYTES, LEVEL = 2000, 4096, 65536, 3
 #: White space of the tokenizer's own pattern. Python's split() knows these and four separators more (28 to 31).
 _ODD = re.compile("[\x1c-\x1f]")
+#: Texts of these characters are lowered and cut without the library.
+_SAFE = re.compile("[\t-\r -~À-ÖØ-öø-ÿ]*")
+#: Letters whose lower case and composed form are plain, and ASCII punctuation: a run of either is a part by itself.
+_LETTERS = frozenset(c for c in map(chr, [*range(65, 91), *range(97, 123), *range(0xC0, 0x100)]) if c not in "×÷")
+_POINTS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
+
+
+class Kept(dict):
+    """A bounded cache that fills itself: make(key) for a key that isn't there.
+
+    When it is full, it becomes the older half, whose entries come back as they are asked for.
+    """
+
+    def __init__(self, make, most: int = CACHE):
+        super().__init__()
+        self.make, self.most, self.older = make, most // 2, {}
+
+    def __missing__(self, key):
+        value = self.older.get(key)
+        if value is None:
+            value = self.make(key)
+        if len(self) >= self.most:
+            self.older = dict(self)
+            self.clear()
+        self[key] = value
+        return value
 
 
 class WordEncoder:
@@ -41,37 +70,99 @@ class WordEncoder:
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel
 
         self.tok = Tokenizer.from_file(path)
+        self.model = self.tok.model
         spec = json.loads(self.tok.to_str())
         self.code = "<u2" if max([*spec["model"]["vocab"].values(), *(a["id"] for a in spec["added_tokens"])]) < 65536 else "<u4"
+        self.kind = {"<u2": "H", "<u4": "I"}[self.code]
         kinds = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
-        split = [p for p in (spec["pre_tokenizer"] or {}).get("pretokenizers", []) if p["type"] == "Split"]
+        steps = (spec["pre_tokenizer"] or {}).get("pretokenizers", [])
         plain = all(not (a["lstrip"] or a["rstrip"] or a["single_word"]) and not re.search(r"\s", a["content"]) for a in spec["added_tokens"])
+        split = [p for p in steps if p["type"] == "Split"]
         #: White space is dropped, and what stands between is normalised and split by itself.
         self.by_word = plain and kinds == ["NFC", "Replace", "Lowercase"] and len(split) == 1 and split[0]["invert"] and split[0]["behavior"] == "Removed" and "\\s" in split[0]["pattern"]["Regex"]
-        self.cache: dict[str, bytes] = {}
+        #: Runs of letters and of punctuation are parts, and their bytes are what the model sees.
+        self.by_part = self.by_word and [p["type"] for p in steps] == ["Split", "ByteLevel"] and "[\\p{L}]+" in split[0]["pattern"]["Regex"] and "[^\\s\\p{L}\\p{N}]+" in split[0]["pattern"]["Regex"]
+        level = ByteLevel(add_prefix_space=False, use_regex=False)
+        self.shown = {c: level.pre_tokenize_str(chr(c))[0][0] for c in range(0xC0, 0x100)}
+        self.parts = Kept(self._part)
+        self.words = Kept(self._word, 20_000)
+
+    def _pack(self, ids: list[int]) -> bytes:
+        return array(self.kind, ids).tobytes()
+
+    def _part(self, part: str) -> bytes:
+        return self._pack([t.id for t in self.model.tokenize(part if part.isascii() else part.translate(self.shown))])
+
+    def _word(self, word: str) -> bytes:
+        if self.by_part:
+            letters = word.rstrip(_POINTS)
+            if _LETTERS.issuperset(letters):
+                if len(letters) == len(word):
+                    return self.parts[word.lower()]
+                points = self.parts[word[len(letters) :]]
+                return self.parts[letters.lower()] + points if letters else points
+        return self._pack(self.tok.encode(word, add_special_tokens=False).ids)
 
     def encode(self, texts: list[str]) -> list[bytes]:
+        if not self.by_word:
+            return [self._pack(e.ids) for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+        out: list[bytes | None] = [None] * len(texts)
+        plain = []
+        for k, t in enumerate(texts):
+            if self.by_part and _SAFE.fullmatch(t) and "<|" not in t:
+                plain.append(k)
+            elif _ODD.search(t):
+                out[k] = self._pack(self.tok.encode(t, add_special_tokens=False).ids)
+            else:
+                out[k] = b"".join(map(self.words.__getitem__, t.split()))
+        for k, ids in zip(plain, self._plain([texts[k].lower() for k in plain]), strict=True):
+            out[k] = ids
+        return out
+
+    def _look_up(self, words: list[str]) -> list[bytes]:
+        known, parts, out = self.parts.get, self.parts, []
+        for w in words:
+            found = known(w)
+            if found is None:
+                letters = w.rstrip(_POINTS)
+                if not _LETTERS.issuperset(letters):
+                    found = self._word(w)
+                elif len(letters) == len(w):
+                    found = parts[w]
+                else:
+                    found = parts[letters] + parts[w[len(letters) :]]
+            out.append(found)
+        return out
+
+    def _plain(self, texts: list[str]) -> list[bytes]:
+        """Of texts whose white space is ASCII: cut by Arrow, and only what is distinct among all their words is looked up."""
         import numpy as np
+        import pyarrow.compute as pc
 
-        if not self.by_word:
-            return [np.asarray(e.ids, self.code).tobytes() for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
-        cut = [None if _ODD.search(t) else t.split() for t in texts]
-        cache = self.cache
-        new = list({w for words in cut if words for w in words}.difference(cache))
-        if len(cache) + len(new) > CACHE:
-            cache.clear()
-            new = list({w for words in cut if words for w in words})
-        for lo in range(0, len(new), 20_000):
-            part = new[lo : lo + 20_000]
-            for w, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                cache[w] = np.asarray(e.ids, self.code).tobytes()
-        get = cache.__getitem__
-        return [b"".join(map(get, words)) if words is not None else np.asarray(self.tok.encode(t, add_special_tokens=False).ids, self.code).tobytes() for words, t in zip(cut, texts, strict=True)]
-
-
-def batches(source: Iterator[pa.RecordBatch], rows: int = 2000, size: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+        if not texts:
+            return []
+        cut = pc.ascii_split_whitespace(pa.array(texts, pa.large_string()))
+        flat = cut.flatten().dictionary_encode()
+        packed = self._look_up(flat.dictionary.to_pylist())
+        ids, code = np.frombuffer(b"".join(packed), self.code), flat.indices.to_numpy()
+        size = np.fromiter(map(len, packed), np.int64, len(packed)) // ids.itemsize
+        begin, many = (np.cumsum(size) - size)[code], size[code]
+        ends = np.concatenate([[0], np.cumsum(many)])
+        ids = ids[np.repeat(begin - ends[:-1], many) + np.arange(ends[-1])]
+        docs = ends[cut.offsets.to_numpy()].tolist()
+        return [ids[a:b].tobytes() for a, b in zip(docs, docs[1:], strict=False)]
+
+
+@lru_cache(1)
+def encoder_of(path: str) -> WordEncoder:
+    """One for each worker process, which serves many tasks."""
+    return WordEncoder(path)
+
+
+def batches(source: Iterator[pa.RecordBatch], rows: int = 1000, size: int = 2 << 20) -> Iterator[pa.RecordBatch]:
     """The same rows in batches of about size bytes at most, so that long texts don't add up."""
     for b in source:
         lo = 0
@@ -83,18 +174,16 @@ def batches(source: Iterator[pa.RecordBatch], rows: int = 2000, size: int = 4 <<
             lo += n
 
 
-def encoded(docs: DataFrame, path: str, end_id: int | None = END_ID) -> DataFrame:
-    """doc_id, n_tokens, ids (serialised) of every text; null texts are empty."""
+def encoded(docs: DataFrame, path: str, end_id: int | None = END_ID, compress=lambda: lambda ids: ids) -> DataFrame:
+    """doc_id, n_tokens, ids (serialised) of every text; null texts are empty. compress() gives what is applied to ids."""
 
     def run(source):
-        import numpy as np
-
-        encoder = WordEncoder(path)
+        encoder, squeeze = encoder_of(path), compress()
         width = int(encoder.code[-1])
-        tail = b"" if end_id is None else np.asarray([end_id], encoder.code).tobytes()
-        for b in batches(source):
+        tail = b"" if end_id is None else encoder._pack([end_id])
+        for b in batches(source, 3000, 4 << 20):
             ids = [x + tail for x in encoder.encode([t or "" for t in b.column("text").to_pylist()])]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array([len(x) // width for x in ids], pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "n_tokens", "ids"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array([len(x) // width for x in ids], pa.int64()), pa.array(map(squeeze, ids), pa.binary())], names=["doc_id", "n_tokens", "ids"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids binary")
 
@@ -126,17 +215,16 @@ def write_blocks(docs: DataFrame, path: str, out: str, end_id: int | None = END_
     dict_hash = hashlib.sha256(dictionary).hexdigest()
     bounds = quantile_bounds(docs, "doc_id", n)
 
-    def squeeze(source):
+    def compress():
         import zstandard
 
-        c = zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(dictionary) if dictionary else None, write_content_size=True, write_checksum=False)
-        for b in source:
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([c.compress(x) for x in b.column(2).to_pylist()], pa.binary())], names=["doc_id", "n_tokens", "frame"])
+        return zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(dictionary) if dictionary else None, write_content_size=True, write_checksum=False).compress
+
+    code = encoder_of(path).code
 
     def pack(source):
         import numpy as np
 
-        code = WordEncoder(path).code
         at, rows, size, no = None, [], 0, 0
 
         def block():
@@ -146,7 +234,7 @@ def write_blocks(docs: DataFrame, path: str, out: str, end_id: int | None = END_
 
         schema = pa.schema([("range", pa.int32()), ("block", pa.int32()), ("docs", pa.int64()), ("tokens", pa.int64()), ("first_id", pa.int64()), ("last_id", pa.int64()), ("code", pa.string()), ("dict_hash", pa.string()), ("doc_ids", pa.binary()), ("lengths", pa.binary()), ("offsets", pa.binary()), ("frames", pa.binary())])
         for b in source:
-            for r, *row in zip(*(b.column(c).to_pylist() for c in ("range", "doc_id", "n_tokens", "frame")), strict=True):
+            for r, *row in zip(*(b.column(c).to_pylist() for c in ("range", "doc_id", "n_tokens", "ids")), strict=True):
                 if rows and (r != at or size >= BLOCK_BYTES):
                     yield pa.RecordBatch.from_pylist([block()], schema)
                     rows, size, no = [], 0, no + 1
@@ -157,8 +245,8 @@ def write_blocks(docs: DataFrame, path: str, out: str, end_id: int | None = END_
         if rows:
             yield pa.RecordBatch.from_pylist([block()], schema)
 
-    frames = encoded(docs, path, end_id).mapInArrow(squeeze, "doc_id long, n_tokens long, frame binary")
-    dealt = frames.withColumn("range", range_of(F.coalesce("doc_id", F.lit(LOWEST)), bounds)).repartition(n, "range").sortWithinPartitions("range", "doc_id", "n_tokens", "frame")
+    frames = encoded(docs, path, end_id, compress)
+    dealt = frames.withColumn("range", range_of(F.coalesce("doc_id", F.lit(LOWEST)), bounds)).repartition(n, "range").sortWithinPartitions("range", "doc_id", "n_tokens", "ids")
     dealt.mapInArrow(pack, BLOCKS).write.parquet(f"{out}/blocks")
     spark.range(1).select(F.lit(dict_hash).alias("dict_hash"), F.lit(bytearray(dictionary)).alias("dictionary")).coalesce(1).write.parquet(f"{out}/dictionary")
     return dictionary
