@@ -19,7 +19,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWEST, WORD, written
+from .common import LOWEST, WORD, unused, written
 
 #: Exponents tried in one job of the bisection, and jobs.
 FAN, ROUNDS = 64, 4
@@ -99,7 +99,7 @@ def find_mix(tokens: DataFrame, entropy: float | None = None, max_passes: float
         .withColumn("rest", F.greatest(F.col("quota") - F.col("passes") * F.col("tokens"), F.lit(0.0)))
         .withColumn("rest", F.when(F.col("rest") < 1e-6 * F.col("tokens"), 0.0).otherwise(F.col("rest")))
     )
-    return Mix(a, b, h, written(sources.withColumn("ranges", F.lit(int(largest) // 20_000 + 8)), "mix-weights"))
+    return Mix(a, b, h, written(sources.withColumn("ranges", F.lit(int(largest) // 2_000 + 64)), "mix-weights"))
 
 
 def order_hash(doc_id, copy):
@@ -152,8 +152,9 @@ def mixed_documents(docs: DataFrame, **target) -> DataFrame:
     plan = schedule(tokens, mix)
     last = mix.sources.select("source", "passes", (F.col("passes") + 1).alias("copy"))
     cut = plan.join(last, ["source", "copy"]).groupBy("source").agg(F.max("h").alias("cut"))
-    rule = written(mix.sources.select("source", "passes").join(cut, "source", "left"), "mix-rule").select(F.col("source").alias("_source"), F.col("passes").alias("_passes"), F.col("cut").alias("_cut"))
-    named = docs.join(rule, F.coalesce(docs["source"], F.lit("<null>")) == F.col("_source"))
-    once = F.when(order_hash(docs["doc_id"].cast("long"), F.col("_passes") + 1) <= F.col("_cut"), 1).otherwise(0)
-    times = (F.col("_passes") + once).cast("int")
-    return named.withColumn("_times", times).filter("_times > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_times")))).select(*[docs[c] for c in docs.columns])
+    of, passes, upto, times = (unused(docs, n) for n in ("_source", "_passes", "_cut", "_times"))
+    rule = written(mix.sources.select("source", "passes").join(cut, "source", "left"), "mix-rule").select(F.col("source").alias(of), F.col("passes").alias(passes), F.col("cut").alias(upto))
+    named = docs.withColumn(of, F.coalesce("source", F.lit("<null>"))).join(rule, of)
+    once = F.when(order_hash(F.col("doc_id").cast("long"), F.col(passes) + 1) <= F.col(upto), 1).otherwise(0)
+    named = named.withColumn(times, (F.col(passes) + once).cast("int")).filter(F.col(times) > 0)
+    return named.withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times)))).select(*docs.columns)
