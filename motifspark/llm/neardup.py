@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWEST, written
+from .common import LOWEST, unused, written
 from .tokenids import batches
 
 BANDS, ROWS = 26, 5
@@ -43,7 +43,7 @@ def _signed(docs: DataFrame) -> DataFrame:
         from .bagminhash import signatures
         from .words import mix, multisets, shingles, word_hashes
 
-        for b in batches(source):
+        for b in batches(source, 500, 1 << 20):
             texts = b.column("text").to_pylist()
             h, n = word_hashes(texts)
             doc, x = shingles(h, n)
@@ -233,6 +233,7 @@ def classes(docs: DataFrame) -> DataFrame:
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of docs that give their class its name, in docs' own columns; of rows that share a doc_id, one."""
-    kept = classes(docs).filter(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.coalesce("doc_id", F.lit(LOWEST)).alias("_id")).distinct()
-    named = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)))
-    return named.join(kept, "_id", "left_semi").dropDuplicates(["_id"]).drop("_id")
+    own = unused(docs, "_id")
+    kept = classes(docs).filter(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.coalesce("doc_id", F.lit(LOWEST)).alias(own)).distinct()
+    named = docs.withColumn(own, F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)))
+    return named.join(kept, own, "left_semi").dropDuplicates([own]).select(*docs.columns)

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWEST, WORD, written
+from .common import LOWEST, WORD, unused, written
 from .tokenids import batches
 
 WINDOW, ROUNDS = 35, 4
@@ -56,7 +56,7 @@ def _blocks(rows: DataFrame, window: int, rounds: int) -> DataFrame:
         from .words import word_hashes
 
         schema = pa.schema([("name", pa.int64()), ("content", pa.int64()), ("doc_id", pa.int64()), ("tag", pa.int32()), ("lo", pa.int32()), ("hi", pa.int32()), ("copies", pa.int64())])
-        for b in batches(source, 4000, 4 << 20):
+        for b in batches(source, 2000, 2 << 20):
             name, content, doc, lo, hi = blocks(*word_hashes(b.column("text").to_pylist()), window, rounds)
             if not len(name):
                 continue
@@ -164,9 +164,10 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, rounds: int = ROUNDS)
 
 def without_repeats(docs: DataFrame, window: int = WINDOW, rounds: int = ROUNDS) -> DataFrame:
     """docs with the repeated words removed from text, and n_chars (if there) of what is left; other texts unchanged."""
-    spans = repeated_spans(docs, window, rounds).select(F.col("doc_id").alias("_id"), F.col("tag").alias("_tag"), "spans")
-    rows = docs.withColumn("_id", F.coalesce(docs["doc_id"].cast("long"), F.lit(LOWEST))).withColumn("_tag", F.hash(F.coalesce(docs["text"], F.lit(""))))
-    rows = rows.join(spans, ["_id", "_tag"], "left").select(*[docs[c] for c in docs.columns], F.col("spans").alias("_spans"))
+    own_id, own_tag, own_spans = (unused(docs, n) for n in ("_id", "_tag", "_spans"))
+    spans = repeated_spans(docs, window, rounds).select(F.col("doc_id").alias(own_id), F.col("tag").alias(own_tag), F.col("spans").alias(own_spans))
+    rows = docs.withColumn(own_id, F.coalesce(docs["doc_id"].cast("long"), F.lit(LOWEST))).withColumn(own_tag, F.hash(F.coalesce(docs["text"], F.lit(""))))
+    rows = rows.join(spans, [own_id, own_tag], "left").select(*docs.columns, own_spans)
     columns = docs.columns
     at, chars = columns.index("text"), columns.index("n_chars") if "n_chars" in columns else None
 
