@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from motifspark.common import written
 from motifspark.plans.planner import Plan
 
-from .filters import DEFAULT, candidates
+from .filters import DEFAULT, candidate_counts, candidates
 from .graph import LabelledGraph
 
 
@@ -39,14 +39,20 @@ class CandidateIndex:
         return self.between(u, child).filter(F.col("parent_v") == v).select("child_v")
 
 
-def _prune(g: LabelledGraph, plan: Plan, sets: dict[int, DataFrame], u: int, others: list[int]) -> DataFrame:
+def _prune(g: LabelledGraph, plan: Plan, sets: dict[int, DataFrame], u: int, others: list[int], few: set[int]) -> DataFrame:
     rows = sets[u]
     for w in others:
+        if u in few and w in few:  # both sets go to the arcs, and no arc is shuffled
+            link = g.relation(plan.query, u, w, "v", "w").join(F.broadcast(sets[w].withColumnRenamed("v", "w")), "w", "left_semi")
+            rows = link.join(F.broadcast(rows), "v", "left_semi").select("v").distinct()
+            continue
         link = g.relation(plan.query, u, w, "v", "w").join(sets[w].withColumnRenamed("v", "w"), "w", "left_semi")
         rows = rows.join(link, "v", "left_semi")
     return rows
 
 
+#: Candidate sets of up to so many ids (16 MB) are broadcast.
+FEW = 1_000_000
 #: Patterns up to so many vertices have their passes written as a whole, larger ones vertex by vertex.
 SMALL = 6
 
@@ -59,19 +65,22 @@ def _all(sets: dict[int, DataFrame]) -> DataFrame:
     return found
 
 
-def build_index(g: LabelledGraph, plan: Plan, filters: tuple[str, ...] = DEFAULT, refine: str = "bottom_up", start: DataFrame | None = None, max_rounds: int = 50) -> CandidateIndex:
+def build_index(g: LabelledGraph, plan: Plan, filters: tuple[str, ...] = DEFAULT, refine: str = "bottom_up", start: DataFrame | None = None, counts: dict[int, int] | None = None, max_rounds: int = 50) -> CandidateIndex:
     """The index of a plan. refine: "none" (filters only), "top_down", "bottom_up" (both passes) or "fixpoint"."""
     if refine not in ("none", "top_down", "bottom_up", "fixpoint"):
         raise ValueError(f"unknown refinement {refine}")
     q, seq = plan.query, plan.tree.sequence
     start = written(candidates(g, q, filters) if start is None else start, "candidates")
     sets = {u: start.filter(F.col("u") == u).select("v") for u in range(q.size)}
+    # sets only shrink from here, so their first sizes bound what may be broadcast
+    counts = candidate_counts(start) if counts is None else counts
+    few = {u for u in range(q.size) if counts.get(u, 0) <= FEW}
 
     def one_pass(down: bool) -> None:
         for i, u in enumerate(seq) if down else reversed(list(enumerate(seq))):
             others = [w for w in (seq[:i] if down else seq[i + 1 :]) if w in q.neighbours[u]]
             if others:
-                sets[u] = _prune(g, plan, sets, u, others)
+                sets[u] = _prune(g, plan, sets, u, others, few)
                 if q.size > SMALL:
                     sets[u] = written(sets[u], f"candidates-{u}")
         if q.size <= SMALL:  # one write for the pass: what a set is made of is computed again for each that it is used in
@@ -95,7 +104,8 @@ def build_index(g: LabelledGraph, plan: Plan, filters: tuple[str, ...] = DEFAULT
     edges = None
     for w in seq[1:]:
         p = plan.tree.parent[w]
-        rows = g.relation(q, p, w, "parent_v", "child_v").join(sets[p].withColumnRenamed("v", "parent_v"), "parent_v", "left_semi").join(sets[w].withColumnRenamed("v", "child_v"), "child_v", "left_semi")
+        side = lambda x, c: F.broadcast(sets[x].withColumnRenamed("v", c)) if x in few else sets[x].withColumnRenamed("v", c)
+        rows = g.relation(q, p, w, "parent_v", "child_v").join(side(p, "parent_v"), "parent_v", "left_semi").join(side(w, "child_v"), "child_v", "left_semi")
         rows = rows.select(F.lit(p).alias("parent_u"), F.lit(w).alias("child_u"), "parent_v", "child_v")
         edges = rows if edges is None else edges.unionByName(rows)
     if edges is None:

@@ -40,9 +40,9 @@ class Prepared:
 def prepare(g: LabelledGraph, q: QueryGraph, filters: tuple[str, ...] = DEFAULT, refine: str = "bottom_up", root: int | None = None, order: str = "cfl_path", given: tuple[int, ...] | None = None, load_mode: str = "bigint") -> Prepared:
     """Candidates, plan, index and loads. Unless all is given, the plan is made from the candidates' counts."""
     start = written(candidates(g, q, filters), "candidates")
-    counts = {} if given else candidate_counts(start)
+    counts = candidate_counts(start)
     plan = make_plan(q, counts, root, order, given)
-    index = build_index(g, plan, filters, refine, start)
+    index = build_index(g, plan, filters, refine, start, counts)
     return Prepared(plan, index, branch_loads(index, load_mode))
 
 
