@@ -32,7 +32,7 @@ _BLOCK = "name long, content long, doc_id long, tag int, lo int, hi int, copies
 def _keyed(docs: DataFrame) -> DataFrame:
     """doc_id, tag, text: the tag (a hash of the text) tells apart texts that share a doc_id."""
     text = F.coalesce("text", F.lit(""))
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"), F.hash(text).alias("tag"), text.alias("text"))
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"), F.pmod(F.hash(text), F.lit(1 << 16)).alias("tag"), text.alias("text"))
 
 
 def _summed(np, keys, copies):
@@ -166,7 +166,7 @@ def without_repeats(docs: DataFrame, window: int = WINDOW, rounds: int = ROUNDS)
     """docs with the repeated words removed from text, and n_chars (if there) of what is left; other texts unchanged."""
     own_id, own_tag, own_spans = (unused(docs, n) for n in ("_id", "_tag", "_spans"))
     spans = repeated_spans(docs, window, rounds).select(F.col("doc_id").alias(own_id), F.col("tag").alias(own_tag), F.col("spans").alias(own_spans))
-    rows = docs.withColumn(own_id, F.coalesce(docs["doc_id"].cast("long"), F.lit(LOWEST))).withColumn(own_tag, F.hash(F.coalesce(docs["text"], F.lit(""))))
+    rows = docs.withColumn(own_id, F.coalesce(docs["doc_id"].cast("long"), F.lit(LOWEST))).withColumn(own_tag, F.pmod(F.hash(F.coalesce(docs["text"], F.lit(""))), F.lit(1 << 16)))
     rows = rows.join(spans, [own_id, own_tag], "left").select(*docs.columns, own_spans)
     columns = docs.columns
     at, chars = columns.index("text"), columns.index("n_chars") if "n_chars" in columns else None
