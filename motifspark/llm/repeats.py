@@ -18,7 +18,7 @@ import hashlib
 import re
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import LOWEST, WORD, unused, written
@@ -26,13 +26,17 @@ from .tokenids import batches
 
 WINDOW, ROUNDS = 35, 4
 _WORD = re.compile(WORD)
-_BLOCK = "name long, content long, doc_id long, tag int, lo int, hi int, copies long"
+_BLOCK = "name long, content long, doc_id long, tag long, lo int, hi int, copies long"
+
+
+def _tag(text) -> Column:
+    """A 64-bit hash of a text; null counts as empty."""
+    return F.xxhash64(F.coalesce(text, F.lit("")))
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
-    """doc_id, tag, text: the tag (a hash of the text) tells apart texts that share a doc_id."""
-    text = F.coalesce("text", F.lit(""))
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"), F.pmod(F.hash(text), F.lit(1 << 16)).alias("tag"), text.alias("text"))
+    """doc_id, tag, text: the tag (a hash of the text) tells apart texts that share a doc_id or have none."""
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"), _tag(F.col("text")).alias("tag"), F.coalesce("text", F.lit("")).alias("text"))
 
 
 def _summed(np, keys, copies):
@@ -55,7 +59,7 @@ def _blocks(rows: DataFrame, window: int, rounds: int) -> DataFrame:
         from .recompression import blocks
         from .words import word_hashes
 
-        schema = pa.schema([("name", pa.int64()), ("content", pa.int64()), ("doc_id", pa.int64()), ("tag", pa.int32()), ("lo", pa.int32()), ("hi", pa.int32()), ("copies", pa.int64())])
+        schema = pa.schema([("name", pa.int64()), ("content", pa.int64()), ("doc_id", pa.int64()), ("tag", pa.int64()), ("lo", pa.int32()), ("hi", pa.int32()), ("copies", pa.int64())])
         for b in batches(source, 2000, 2 << 20):
             name, content, doc, lo, hi = blocks(*word_hashes(b.column("text").to_pylist()), window, rounds)
             if not len(name):
@@ -99,7 +103,7 @@ def _windows(rows: DataFrame, window: int) -> DataFrame:
             doc_id, tag = (b.column(c).to_numpy(zero_copy_only=False)[doc[k]] for c in ("doc_id", "tag"))
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in (name[k], hashed, doc_id, tag, s.astype(np.int32), copies[k])], names=["name", "hashed", "doc_id", "tag", "lo", "copies"])
 
-    return rows.mapInArrow(run, "name long, hashed long, doc_id long, tag int, lo int, copies long")
+    return rows.mapInArrow(run, "name long, hashed long, doc_id long, tag long, lo int, copies long")
 
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW, rounds: int = ROUNDS) -> DataFrame:
@@ -166,7 +170,7 @@ def without_repeats(docs: DataFrame, window: int = WINDOW, rounds: int = ROUNDS)
     """docs with the repeated words removed from text, and n_chars (if there) of what is left; other texts unchanged."""
     own_id, own_tag, own_spans = (unused(docs, n) for n in ("_id", "_tag", "_spans"))
     spans = repeated_spans(docs, window, rounds).select(F.col("doc_id").alias(own_id), F.col("tag").alias(own_tag), F.col("spans").alias(own_spans))
-    rows = docs.withColumn(own_id, F.coalesce(docs["doc_id"].cast("long"), F.lit(LOWEST))).withColumn(own_tag, F.pmod(F.hash(F.coalesce(docs["text"], F.lit(""))), F.lit(1 << 16)))
+    rows = docs.withColumn(own_id, F.coalesce(docs["doc_id"].cast("long"), F.lit(LOWEST))).withColumn(own_tag, _tag(docs["text"]))
     rows = rows.join(spans, [own_id, own_tag], "left").select(*docs.columns, own_spans)
     columns = docs.columns
     at, chars = columns.index("text"), columns.index("n_chars") if "n_chars" in columns else None

@@ -125,6 +125,18 @@ def test_repeats_match_brute_force(spark, seed):
     assert sorted(got, key=key) == sorted(brute(rows), key=key)
 
 
+@pytest.mark.parametrize("doc_id", [None, 7])
+def test_repeats_of_many_texts_under_one_id(spark, doc_id):
+    rng = random.Random(8)
+    word = lambda n: [f"u{rng.randrange(10**6)}" for _ in range(n)]
+    passages = [word(50) for _ in range(50)]
+    rows = [(doc_id, " ".join(word(rng.randrange(1, 60)) + (passages[i // 2 % 50] if i % 2 else []) + word(5))) for i in range(2000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(tuple(r)[1:] for r in remove_repeats(docs).collect()) == sorted(r[1:] for r in brute(rows))
+    kept = Counter(hashlib.sha256(" ".join(r.text.split()).encode()).hexdigest() for r in without_repeats(docs).collect())
+    assert kept == Counter(r[3] for r in brute(rows))
+
+
 def test_repeats_keep_columns(spark):
     docs = spark.createDataFrame([(1, "a b", 3, "q"), (2, None, None, "r"), (3, "p " * 50, 100, "s"), (4, "p " * 50 + "end", 103, "t")], "doc_id long, text string, n_chars long, spans string")
     got = {r.doc_id: r for r in without_repeats(docs).collect()}
