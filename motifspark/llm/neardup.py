@@ -3,7 +3,7 @@
 Two texts are linked if their multisets of five-word shingles have a weighted Jaccard similarity of 0.8 or more; classes
 are the connected components of the links. Steps:
 
-1. Equal texts are one node. A signature of 130 components is cut into 26 bands of 5; two texts of similarity 0.8 share
+1. Each distinct text is a node, whatever its rows' doc_ids; nodes are numbered. A signature of 130 components is cut into 26 bands of 5; two texts of similarity 0.8 share
    no band with probability 3e-5.
 2. Of each band bucket, every member is compared with the bucket's lowest node. So a bucket costs as many comparisons as
    it has members, however large. Pairs whose signatures say that they are far below the limit (five deviations) or
@@ -21,7 +21,7 @@ import hashlib
 from collections import OrderedDict
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import LOWEST, unused, written
@@ -196,22 +196,28 @@ def _between_labels(rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, "a long, b long")
 
 
-def classes(docs: DataFrame) -> DataFrame:
-    """doc_id and class_id of every row: the lowest doc_id of its class.
+def _key(text: Column) -> Column:
+    """What _signed() gives as text_key."""
+    return F.unhex(F.substring(F.sha2(F.coalesce(text, F.lit("")), 256), 1, 40))
+
 
-    Null texts count as empty; texts without words are alike; a text of fewer than five words is one shingle. Rows that
-    share a doc_id are taken as one document's. A null doc_id stands below all others. An empty table gives no rows;
-    other columns are ignored.
+def _nodes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, text_key of every row; text_key, low, class_low, first of every distinct text).
+
+    low is the text's lowest doc_id, class_low the lowest of its class, and first is true for one text of each class, which
+    has that doc_id.
     """
     signed = written(_signed(docs), "signatures")
-    reps = signed.groupBy("text_key").agg(F.min("doc_id").alias("node"))
-    member = written(signed.select("doc_id", "text_key").join(reps, "text_key").select("doc_id", "node"), "members")
-    nodes = written(signed.join(reps.select(F.col("node").alias("doc_id"), "text_key"), ["doc_id", "text_key"], "left_semi").dropDuplicates(["doc_id", "text_key"]).select(F.col("doc_id").alias("node"), "weight", "sketch", "keys"), "nodes")
-    texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("node"), F.coalesce("text", F.lit("")).alias("text"))
+    reps = written(signed.groupBy("text_key").agg(F.min("doc_id").alias("low")).select("text_key", "low", F.monotonically_increasing_id().alias("node")), "texts")
+    of = reps.withColumnRenamed("low", "doc_id")
+    nodes = written(signed.join(of, ["doc_id", "text_key"]).dropDuplicates(["node"]).select("node", "weight", "sketch", "keys"), "nodes")
 
     keyed = nodes.select("node", F.posexplode("keys").alias("band", "key"))
     shared = keyed.groupBy("key").agg(F.min("node").alias("a"), F.count("*").alias("n")).filter("n > 1")
     buckets = written(keyed.join(shared, "key"), "buckets")
+    wanted = of.join(buckets.select("node").distinct(), "node", "left_semi")
+    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"), _key(F.col("text")).alias("text_key"), F.coalesce("text", F.lit("")).alias("text"))
+    texts = written(rows.join(wanted, ["doc_id", "text_key"]).groupBy("node").agg(F.first("text").alias("text")), "bucket-texts")
     pairs = buckets.filter("a <> node").select("a", F.col("node").alias("b")).distinct()
     first = components(_verified(written(_near(pairs, nodes), "near"), texts))
 
@@ -226,14 +232,32 @@ def classes(docs: DataFrame) -> DataFrame:
     rows = rows.join(wide, "node").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "node")
     second = components(_between_labels(rows))
 
-    label = F.coalesce(second["label"], first["label"], member["node"])
-    found = member.join(first, member["node"] == first["node"], "left").join(second, F.coalesce(first["label"], member["node"]) == second["node"], "left")
-    return found.select(F.when(member["doc_id"] != LOWEST, member["doc_id"]).alias("doc_id"), F.when(label != LOWEST, label).alias("class_id"))
+    one = first.withColumnRenamed("label", "near")
+    two = second.select(F.col("node").alias("near"), F.col("label").alias("nearer"))
+    named = reps.join(one, "node", "left").withColumn("near", F.coalesce("near", "node")).join(two, "near", "left")
+    named = written(named.select("text_key", "node", "low", F.coalesce("nearer", "near").alias("label")), "labels")
+    best = named.groupBy("label").agg(F.min(F.struct("low", "node")).alias("best"), F.count("*").alias("n")).filter("n > 1").select("label", "best")
+    named = named.join(best, "label", "left")
+    lowest = F.coalesce(F.col("best.low"), F.col("low")).alias("class_low")
+    return signed.select("doc_id", "text_key"), named.select("text_key", "low", lowest, F.coalesce(F.col("best.node") == F.col("node"), F.lit(True)).alias("first"))
+
+
+def classes(docs: DataFrame) -> DataFrame:
+    """doc_id and class_id of every row: the lowest doc_id of its class.
+
+    Null texts count as empty; texts without words are alike; a text of fewer than five words is one shingle. A class is
+    one of texts: rows that share a doc_id or have none are in the class of their own text, so unlike texts with one lowest
+    doc_id show the same class_id although their classes differ. A null doc_id stands below all others. An empty table
+    gives no rows; other columns are ignored.
+    """
+    rows, named = _nodes_of(docs)
+    found = rows.join(named.select("text_key", "class_low"), "text_key")
+    return found.select(F.when(F.col("doc_id") != LOWEST, F.col("doc_id")).alias("doc_id"), F.when(F.col("class_low") != LOWEST, F.col("class_low")).alias("class_id"))
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The rows of docs that give their class its name, in docs' own columns; of rows that share a doc_id, one."""
-    own = unused(docs, "_id")
-    kept = classes(docs).filter(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.coalesce("doc_id", F.lit(LOWEST)).alias(own)).distinct()
-    named = docs.withColumn(own, F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)))
-    return named.join(kept, own, "left_semi").dropDuplicates([own]).select(*docs.columns)
+    """One row of docs for each class of texts, in docs' own columns: one with the lowest doc_id of its class."""
+    own_id, own_key = unused(docs, "_id"), unused(docs, "_key")
+    kept = _nodes_of(docs)[1].filter("first").select(F.col("low").alias(own_id), F.col("text_key").alias(own_key))
+    named = docs.withColumn(own_id, F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST))).withColumn(own_key, _key(docs["text"]))
+    return named.join(kept, [own_id, own_key], "left_semi").dropDuplicates([own_id, own_key]).select(*docs.columns)

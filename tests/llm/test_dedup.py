@@ -98,6 +98,21 @@ def test_classes_match_brute_force(spark):
     assert classes(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("doc_id", [None, 7])
+def test_unlike_texts_under_one_id_are_kept(spark, doc_id):
+    rng = random.Random(12)
+    text = lambda: " ".join(f"w{rng.randrange(10**5)}" for _ in range(60))
+    clean, near = [text() for _ in range(30)], [text() for _ in range(4)]
+    rows = [(doc_id, t, "s") for t in clean] + [(doc_id, t, "s") for t in clean[:5]] + [(doc_id, near[0] + " a", "s"), (doc_id, near[1] + " a", "s")]
+    rows += [(100 + i, t + " b", "s") for i, t in enumerate(near)] + [(200 + i, t + " c", "s") for i, t in enumerate(near)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    kept = [(r.doc_id, r.text) for r in one_of_each(docs).collect()]
+    want = [(doc_id, t) for t in clean] + [(doc_id, near[0] + " a"), (doc_id, near[1] + " a"), (102, near[2] + " b"), (103, near[3] + " b")]
+    assert sorted(kept, key=str) == sorted(want, key=str)
+    ids = Counter((r.doc_id, r.class_id) for r in classes(docs).collect())
+    assert ids == Counter({(doc_id, doc_id): 37} | {(k + i, doc_id if i < 2 else 100 + i): 1 for k in (100, 200) for i in range(4)})
+
+
 def test_components_of_a_chain(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(100)] + [(500, 400), (400, 500), (7, 7)], "a long, b long")
     got = {r.node: r.label for r in components(links).collect()}
