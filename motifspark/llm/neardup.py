@@ -138,7 +138,7 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def _between_labels(rows: DataFrame) -> DataFrame:
-    """Links between labels inside buckets. rows: key, band, i, j (blocks), side (this row's block), node, label, weight, sketch, text."""
+    """Links between labels inside buckets. rows: key, band, i, j (blocks), side (this row's block), node, label, weight, sketch, keys, text."""
 
     def run(source):
         import numpy as np
@@ -149,7 +149,8 @@ def _between_labels(rows: DataFrame) -> DataFrame:
 
         def links(group):
             node, label, weight = (np.array([r[c] for r in group], np.int64) for c in ("node", "label", "weight"))
-            sketch = np.frombuffer(b"".join(r["sketch"] for r in group), np.uint8).reshape(len(group), BANDS, ROWS)
+            sketch = np.frombuffer(b"".join(r["sketch"] for r in group), np.uint8).reshape(len(group), -1)
+            keys = np.array([r["keys"] for r in group])
             side = np.array([r["side"] for r in group])
             band, i, j = group[0]["band"], group[0]["i"], group[0]["j"]
             root = {x: x for x in label.tolist()}
@@ -166,9 +167,8 @@ def _between_labels(rows: DataFrame) -> DataFrame:
                 q = q[(label[q] != label[p]) & (np.minimum(weight[q], weight[p]) >= LIMIT * np.maximum(weight[q], weight[p]))]
                 if not len(q):
                     continue
-                same = sketch[q] == sketch[p]
-                share = same.mean(axis=(1, 2))
-                first = same.all(axis=2).argmax(axis=1) == band  # each pair only in the first band it shares
+                share = (sketch[q] == sketch[p]).mean(axis=1)
+                first = (keys[q] == keys[p]).argmax(axis=1) == band  # each pair only in the first band it shares
                 q, share = q[first & (share >= FAR)], share[first & (share >= FAR)]
                 for x in q[np.argsort(-share, kind="stable")].tolist():
                     a, b = find(int(label[p])), find(int(label[x]))
@@ -179,7 +179,9 @@ def _between_labels(rows: DataFrame) -> DataFrame:
         def groups():
             group, at = [], None
             for b in batches(source, 500):
-                for r in b.to_pylist():
+                keys = b.column("keys").flatten().to_numpy().reshape(-1, BANDS)
+                for r, own in zip(b.drop_columns(["keys"]).to_pylist(), keys, strict=True):
+                    r["keys"] = own
                     key = r["key"], r["i"], r["j"]
                     if key != at and group:
                         yield group
@@ -228,7 +230,7 @@ def _nodes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     rows = rows.withColumn("side", F.pmod(F.xxhash64("node"), parts.cast("long")).cast("int"))
     rows = rows.withColumn("at", F.explode(F.transform(F.sequence(F.lit(0), parts - 1), lambda k: F.struct(F.least("side", k).alias("i"), F.greatest("side", k).alias("j")))))
     rows = written(rows.select("key", "band", "at.i", "at.j", "side", "node", "label"), "mixed-buckets")
-    wide = nodes.select("node", "weight", "sketch").join(texts, "node").join(rows.select("node").distinct(), "node", "left_semi")
+    wide = nodes.select("node", "weight", "sketch", "keys").join(texts, "node").join(rows.select("node").distinct(), "node", "left_semi")
     rows = rows.join(wide, "node").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "node")
     second = components(_between_labels(rows))
 

@@ -10,7 +10,7 @@ import pytest
 
 from motifspark.llm import media, quality
 from motifspark.llm.bagminhash import overlap, signatures
-from motifspark.llm.neardup import classes, components, one_of_each
+from motifspark.llm.neardup import BANDS, ROWS, _between_labels, classes, components, one_of_each
 from motifspark.llm.recompression import blocks
 from motifspark.llm.repeats import remove_repeats, without_repeats
 from motifspark.llm.words import multisets, shingles, word_hashes
@@ -113,6 +113,19 @@ def test_unlike_texts_under_one_id_are_kept(spark, doc_id):
     assert ids == Counter({(doc_id, doc_id): 37} | {(k + i, doc_id if i < 2 else 100 + i): 1 for k in (100, 200) for i in range(4)})
 
 
+def test_first_shared_band_is_read_from_the_keys(spark):
+    # Sketches agree in all five bytes of band 2 by chance, but the texts share no bucket before band 10.
+    sketches, keys = [bytearray(range(BANDS * ROWS)) for _ in range(2)], [[100 * k + b for b in range(BANDS)] for k in range(2)]
+    for b in (0, 1, 3, 4):
+        sketches[1][b * ROWS] ^= 1
+    for k in keys:
+        k[10:] = range(1000, 1000 + BANDS - 10)
+    text = "a b c d e f g h"
+    rows = [(1000, 10, 0, 0, 0, n, n, 4, sketches[n], keys[n], text) for n in (0, 1)]
+    rows = spark.createDataFrame(rows, "key long, band int, i int, j int, side int, node long, label long, weight long, sketch binary, keys array<long>, text string")
+    assert [tuple(r) for r in _between_labels(rows.coalesce(1)).collect()] == [(0, 1)]
+
+
 def test_components_of_a_chain(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(100)] + [(500, 400), (400, 500), (7, 7)], "a long, b long")
     got = {r.node: r.label for r in components(links).collect()}
