@@ -11,13 +11,15 @@ from __future__ import annotations
 
 import hashlib
 import struct
+import uuid
 import zlib
 from dataclasses import dataclass, field
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import shared_dir
 from .tokenids import batches
 
 # Fixed values of the format.
@@ -184,32 +186,59 @@ def padded(raw: bytes) -> bytes:
     return raw.ljust(max(1, -(-len(raw) // UNIT)) * UNIT, b"\xff")
 
 
+STREAMS = "doc_id long, n_bytes long, media binary"
+PARTS = f"{STREAMS}, packets array<binary>, stamps array<long>, access array<int>, gaps int"
 COLUMNS = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
+def write_streams(docs: DataFrame, out: str) -> None:
+    """Writes doc_id, n_bytes (of the text) and media (its transport stream) of every row of docs under out."""
+
+    def run(source):
+        for b in batches(source, 500):
+            raw = [(t or "").encode() for t in b.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(map(len, raw), pa.int64()), pa.array([write(padded(x)) for x in raw], pa.binary())], names=["doc_id", "n_bytes", "media"])
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, STREAMS)
+    rows.write.option("compression", "zstd").parquet(out)
+
+
+def read_streams(spark: SparkSession, out: str) -> DataFrame:
+    """What write_streams() wrote, taken apart: its columns, and the elementary packets, their timestamps, the numbers of
+    the packets that begin a random-access point, and the gaps of the counter."""
+
+    def run(source):
+        for b in batches(source, 500):
+            found = [s for m in b.column("media").to_pylist() for s in read(m).values()]
+            parts = [pa.array([s.packets for s in found], pa.list_(pa.binary())), pa.array([s.stamps for s in found], pa.list_(pa.int64())), pa.array([s.access for s in found], pa.list_(pa.int32())), pa.array([s.gaps for s in found], pa.int32())]
+            yield pa.RecordBatch.from_arrays([*b.columns, *parts], names=[*b.schema.names, "packets", "stamps", "access", "gaps"])
+
+    return spark.read.schema(STREAMS).parquet(out).mapInArrow(run, PARTS)
+
+
 def media_features(docs: DataFrame) -> DataFrame:
-    """Stores every text in a transport stream, reads it back and describes it; equal texts give equal values.
+    """Stores every text in a transport stream, in files, and describes what is read back; equal texts give equal values.
 
     feature: elementary packets, random-access points, first and last timestamp, counter gaps, and mean and mean
     absolute step of the payload's samples. Null texts are empty (their payload is one unit of padding); repeated rows
     are kept; an empty table gives no rows; other columns are ignored.
     """
+    spark = docs.sparkSession
+    out = f"{shared_dir(spark)}/streams-{uuid.uuid4().hex}"
+    write_streams(docs, out)
 
     def run(source):
         import numpy as np
 
         for b in batches(source, 500):
-            out = []
-            for doc_id, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist(), strict=True):
-                raw = (text or "").encode()
-                media = write(padded(raw))
-                (s,) = read(media).values()
-                back = s.payload
+            rows = []
+            for r in b.to_pylist():
+                back, media, stamps = b"".join(r["packets"]), r["media"], r["stamps"]
                 x = np.frombuffer(back, np.uint8)
                 step = np.abs(np.diff(x.astype(np.int16))).mean()
-                feature = f"pes={len(s.packets)};access={len(s.access)};pts={s.stamps[0]}-{s.stamps[-1]};gaps={s.gaps};mean={x.mean():.4f};step={step:.4f}"
-                out.append((doc_id, len(raw), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-32:]), len(media), hashlib.sha256(media).hexdigest(), feature))
+                feature = f"pes={len(r['packets'])};access={len(r['access'])};pts={stamps[0]}-{stamps[-1]};gaps={r['gaps']};mean={x.mean():.4f};step={step:.4f}"
+                rows.append((r["doc_id"], r["n_bytes"], len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-32:]), len(media), hashlib.sha256(media).hexdigest(), feature))
             names = [c.split()[0] for c in COLUMNS.split(", ")]
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.string() if isinstance(c[0], str) else pa.int64()) for c in zip(*out, strict=True)], names=names)
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.string() if isinstance(c[0], str) else pa.int64()) for c in zip(*rows, strict=True)], names=names)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, COLUMNS)
+    return read_streams(spark, out).mapInArrow(run, COLUMNS)

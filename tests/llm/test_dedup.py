@@ -229,6 +229,19 @@ def test_transport_streams(spark):
     assert media.media_features(docs.limit(0)).count() == 0
 
 
+def test_streams_are_kept_with_stamps_and_access_points(spark, tmp_path):
+    texts = {1: "hé", 2: None, None: "x", 3: "y z" * 20_000}
+    out = f"file://{tmp_path}/streams"
+    media.write_streams(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), out)
+    got = media.read_streams(spark, out).collect()
+    assert len(got) == 4
+    for r in got:
+        payload = media.padded((texts[r.doc_id] or "").encode())
+        n = -(-len(payload) // (576 * 16))
+        assert bytes(r.media) == media.write(payload) and b"".join(r.packets) == payload and len(r.packets) == n and r.gaps == 0
+        assert r.stamps == [k * 16 * 1080 for k in range(n)] and r.access == list(range(0, n, 4))
+
+
 def test_pipeline(spark):
     import corpus_pipeline as C
 
