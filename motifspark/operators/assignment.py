@@ -4,8 +4,9 @@ lpt: largest first, each to the least loaded worker. snake: by descending load,
 prefix_sum: by descending load, cut where the running sum passes a worker's share. naive: in turn, loads not looked at.
 hybrid: lpt for the heaviest, snake for the rest.
 
-Exact lpt needs one place to decide; it sees (id, load) of at most HEAD prefixes, the heaviest, and gives back as many
-worker ids. Beyond that the rest is dealt by snake inside groups, which are as many as make each one bounded.
+Exact lpt needs one place to decide: the driver sees (id, load) of the heaviest prefixes, at most head of them, and gives
+back as many worker ids. If there are more prefixes, the lighter rest is dealt by snake. The others number the prefixes by
+sorted ranges, so no task orders them all.
 """
 
 from __future__ import annotations
@@ -15,9 +16,9 @@ import heapq
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from motifspark.common import written
+from motifspark.common import in_ranges, ranked, written
 
-HEAD = 100_000
+HEAD = 1_000_000
 
 
 def numbered(prefixes: DataFrame) -> DataFrame:
@@ -36,42 +37,39 @@ def lpt(loads: list[tuple[int, int]], workers: int) -> dict[int, int]:
     return out
 
 
-def _snake(rows: DataFrame, workers: int, order, groups: int) -> DataFrame:
-    group = F.pmod(F.xxhash64("prefix_id"), F.lit(groups)) if groups > 1 else F.lit(0).cast("long")
-    rows = rows.withColumn("_g", group)
-    k = F.row_number().over(Window.partitionBy("_g").orderBy(*order)) - 1 + F.col("_g")
-    turn, at = F.floor(k / workers), k % workers
-    return rows.withColumn("worker", F.when(turn % 2 == 0, at).otherwise(workers - 1 - at).cast("int")).drop("_g")
+def _snake(rows: DataFrame, workers: int, order) -> DataFrame:
+    rows = ranked(rows, "_k", *order)
+    turn, at = F.floor(F.col("_k") / workers), F.col("_k") % workers
+    return rows.withColumn("worker", F.when(turn % 2 == 0, at).otherwise(workers - 1 - at).cast("int")).drop("_k")
 
 
 def assign_workers(prefixes: DataFrame, workers: int = 30, how: str = "lpt", head: int = HEAD) -> DataFrame:
-    """numbered() prefixes with a worker. Order among equal loads is by m."""
+    """numbered() prefixes with a worker. Order among equal loads is by m. head: how many are dealt by exact lpt."""
     rows = prefixes if "prefix_id" in prefixes.columns else numbered(prefixes)
     order = [F.desc("load"), F.asc("m")]
-    if how in ("naive", "snake", "prefix_sum"):
-        count = rows.count()
-        groups = max(1, -(-count // (20 * head)))
-        if how == "snake":
-            return _snake(rows, workers, order, groups)
-        rows = rows.withColumn("_g", F.pmod(F.xxhash64("prefix_id"), F.lit(groups)) if groups > 1 else F.lit(0).cast("long"))
-        if how == "naive":
-            k = F.row_number().over(Window.partitionBy("_g").orderBy("m")) - 1 + F.col("_g")
-            return rows.withColumn("worker", (k % workers).cast("int")).drop("_g")
-        ahead = F.coalesce(F.sum("load").over(Window.partitionBy("_g").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-        total = F.greatest(F.sum("load").over(Window.partitionBy("_g")), F.lit(1))
-        return rows.withColumn("worker", F.least(F.floor(ahead * workers / total), F.lit(workers - 1)).cast("int")).drop("_g")
+    if how == "snake":
+        return _snake(rows, workers, order)
+    if how == "naive":
+        return ranked(rows, "_k", F.asc("m")).withColumn("worker", (F.col("_k") % workers).cast("int")).drop("_k")
+    if how == "prefix_sum":
+        rows = in_ranges(rows, *order).withColumn("_p", F.shiftright("_i", 33))
+        sums = rows.groupBy("_p").agg(F.sum("load").alias("_sum"))  # a row for each range
+        every = Window.orderBy("_p")
+        sums = sums.select("_p", F.coalesce(F.sum("_sum").over(every.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_first"), F.sum("_sum").over(every.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("_total"))
+        before = F.coalesce(F.sum("load").over(Window.partitionBy("_p").orderBy("_i").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        rows = rows.withColumn("_here", before).join(F.broadcast(sums), "_p")
+        ahead = F.col("_first") + F.col("_here")
+        return rows.withColumn("worker", F.least(F.floor(ahead * workers / F.greatest("_total", F.lit(1))), F.lit(workers - 1)).cast("int")).drop("_p", "_i", "_here", "_first", "_total")
     if how not in ("lpt", "hybrid"):
         raise ValueError(f"unknown assignment {how}")
-    top = rows.orderBy(*order, "prefix_id").limit(head).select("prefix_id", F.col("load").cast("decimal(38,0)").alias("load"))
-    found = [(r["prefix_id"], int(r["load"])) for r in top.collect()]  # at most head rows of two numbers
+    top = rows.orderBy(*order, "prefix_id").limit(head).select("prefix_id", F.col("load").cast("decimal(38,0)").alias("load")).toArrow()
+    ids, sizes = (top.column(c).to_pylist() for c in ("prefix_id", "load"))  # at most head rows of two numbers
     # ids follow the order of (load, m), so that ties don't depend on how rows lie
-    place = lpt([(k, load) for k, (_, load) in enumerate(found)], workers)
-    chosen = rows.sparkSession.createDataFrame([(i, place[k]) for k, (i, _) in enumerate(found)], "prefix_id long, worker int")
-    if len(found) < head:
-        return rows.join(F.broadcast(chosen), "prefix_id")
-    rest = rows.join(F.broadcast(chosen), "prefix_id", "left_anti")
-    groups = max(1, rest.count() // (20 * head))
-    return rows.join(F.broadcast(chosen), "prefix_id").unionByName(_snake(rest, workers, order, groups))
+    place = lpt([(k, int(x)) for k, x in enumerate(sizes)], workers)
+    chosen = F.broadcast(rows.sparkSession.createDataFrame([(i, place[k]) for k, i in enumerate(ids)], "prefix_id long, worker int"))
+    if len(ids) < head:
+        return rows.join(chosen, "prefix_id")
+    return rows.join(chosen, "prefix_id").unionByName(_snake(rows.join(chosen, "prefix_id", "left_anti"), workers, order))
 
 
 def worker_loads(assigned: DataFrame, workers: int) -> DataFrame:

@@ -8,13 +8,16 @@ the core and keep other vertices' images as sets, or deal the whole search space
 from __future__ import annotations
 
 import itertools
+import math
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from motifspark.plans.pattern import QueryGraph
+from motifspark.plans.planner import make_plan
 
 from .graph import LabelledGraph
+from .search import Steps, edge_kinds, with_cells
 
 
 def _columns(df: DataFrame) -> list[int]:
@@ -160,14 +163,28 @@ def vertex_order(q: QueryGraph) -> list[int]:
 
 
 def vertex_extend(g: LabelledGraph, q: QueryGraph) -> DataFrame:
-    """One vertex each round: its images by one edge, kept if the others' edges are there."""
+    """One vertex each round: each row takes its images from the shortest of the lists that its mapped neighbours have, and
+    keeps those that the other lists have, too."""
     order = vertex_order(q)
     rows = g.vertices.filter(F.col("label") == q.labels[order[0]]).select(F.col("vid").alias(f"m{order[0]}"))
     for i, u in enumerate(order[1:], 1):
         before = [w for w in order[:i] if w in q.neighbours[u]]
-        rows = join(rows, relation(g, q, before[0], u), q)
-        for w in before[1:]:
-            rows = rows.join(relation(g, q, w, u), [f"m{w}", f"m{u}"], "left_semi")
+        if len(before) == 1:
+            rows = join(rows, relation(g, q, before[0], u), q)
+            continue
+        for w in before:  # how long each list is; a row without one of them ends here
+            rows = rows.join(relation(g, q, w, u).groupBy(f"m{w}").agg(F.count("*").alias(f"n{w}")), f"m{w}")
+        least = F.least(*(F.col(f"n{w}") for w in before))
+        chosen, tested = None, F.lit(False)
+        for w in before:
+            mine = rows.filter((F.col(f"n{w}") == least) & ~tested).drop(*(f"n{x}" for x in before))
+            part = join(mine, relation(g, q, w, u), q)
+            for x in before:
+                if x != w:
+                    part = part.join(relation(g, q, x, u), [f"m{x}", f"m{u}"], "left_semi")
+            chosen = part if chosen is None else chosen.unionByName(part)
+            tested |= F.col(f"n{w}") == least
+        rows = chosen
     return _result(rows, q)
 
 
@@ -216,23 +233,26 @@ def factorised(g: LabelledGraph, q: QueryGraph, expand: bool = True) -> DataFram
 
 def hypercube(g: LabelledGraph, q: QueryGraph, shares: tuple[int, ...] | None = None) -> DataFrame:
     """One round: every vertex has a share of cells along its axis; an edge's rows go to all cells that agree with their two
-    hashes, and each cell joins by itself. An embedding has one cell, so nothing is found twice."""
+    hashes, once, and each cell is searched by itself. An embedding has one cell, so nothing is found twice. A cell's rows
+    must fit a task: the more there are, the larger the shares have to be."""
     shares = shares or tuple(2 if q.degree(u) > 1 else 1 for u in range(q.size))
-    axes = [f"x{u}" for u in range(q.size)]
-    rows = None
-    for a, b in dict.fromkeys((min(e), max(e)) for e in connected_edges(q)):
-        part = relation(g, q, a, b)
+    plan = make_plan(q, root=0, order="connected")
+    rows, cells = None, math.prod(shares)
+    for kind, a, b in edge_kinds(plan):
+        part = g.relation(q, a, b, "a", "b")
+        cell = F.lit(0)
         for u in range(q.size):
             if u in (a, b):
-                part = part.withColumn(f"x{u}", F.pmod(F.xxhash64(f"m{u}"), F.lit(shares[u])).cast("int"))
+                x = F.pmod(F.xxhash64("a" if u == a else "b"), F.lit(shares[u])).cast("int")
             else:
                 part = part.withColumn(f"x{u}", F.explode(F.sequence(F.lit(0), F.lit(shares[u] - 1))))
-        cell = F.lit(0)
-        for u, x in enumerate(axes):
-            cell = cell * shares[u] + F.col(x)
-        part = part.withColumn("cell", cell).select("cell", f"m{a}", f"m{b}")
-        rows = join(rows, part, q)
-    return _result(rows, q)
+                x = F.col(f"x{u}")
+            cell = cell * shares[u] + x
+        part = part.select(cell.alias("worker"), F.lit(kind).alias("kind"), "a", "b")
+        rows = part if rows is None else rows.unionByName(part)
+    run, schema = with_cells(Steps.of(plan))
+    found = rows.repartitionById(cells, "worker").sortWithinPartitions("worker", "kind").mapInArrow(run, schema)
+    return _result(found, q)
 
 
 METHODS = {"edge_join": edge_join, "star_join": star_join, "twin_twig": twin_twig, "clique_join": clique_join, "vertex_extend": vertex_extend, "factorised": factorised, "hypercube": hypercube}

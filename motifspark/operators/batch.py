@@ -2,26 +2,94 @@
 
 from __future__ import annotations
 
+import functools
+import math
+from dataclasses import dataclass
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from motifspark.common import written
+from motifspark.common import ranked, written
 from motifspark.plans.pattern import QueryGraph
 
+from . import resident
 from .baselines import vertex_order
 from .graph import LabelledGraph
+from .matcher import match
+from .search import NONE, Index, Output, Steps, groups
+
+RESULT = "query_id int, m string"
 
 
-def match_batch(g: LabelledGraph, queries: dict[int, QueryGraph]) -> DataFrame:
-    """query_id, m (images in vertex order, joined by "-"): embeddings of all patterns.
+def match_batch(g: LabelledGraph, queries: dict[int, QueryGraph], workers: int = 30, place: str = "auto", **options) -> DataFrame:
+    """query_id, m (images in vertex order, joined by "-"): embeddings of all patterns, by the decomposed method.
 
-    Patterns with the same edges are matched together: their labels are a small table (one row for each pattern) that is
-    joined to the arcs, so one scan and one join for each edge serve them all.
+    Each pattern has its index, loads and splits; the prefixes of all go to the workers together, largest first, in one job.
+    Patterns whose arcs are too many for arrays are matched by tables, one after the other.
     """
+    every = tuple(queries.values())
+    small: dict[int, tuple[resident.Resident, Index]] = {}
+    out, splits = [], []
+    held = 0
+    for i, q in queries.items():
+        if q.size == 1:
+            out.append(match(g, q).select(F.lit(i).alias("query_id"), F.col("m0").cast("string").alias("m")))
+            continue
+        arcs = None if place == "tables" or held > resident.MOST else resident.arcs_of(g, q, more=every)
+        if arcs is None:
+            rows = match(g, q, place="tables", workers=workers, **options)
+            out.append(rows.select(F.lit(i).alias("query_id"), F.concat_ws("-", *(F.col(f"m{u}") for u in range(q.size))).alias("m")))
+            continue
+        r = resident.prepared(g, q, arcs=arcs, **options)
+        index = r.built()
+        held += r.index_edges + sum(len(a) for a, _ in r.closing.values())
+        small[i] = r, index
+        splits.append((i, resident.split(index, r, workers)))
+    if small:
+        out.append(_together(g, small, splits, workers))
+    if not out:
+        return g.vertices.sparkSession.createDataFrame([], RESULT)
+    return functools.reduce(DataFrame.unionByName, out)
+
+
+def _together(g: LabelledGraph, small: dict, splits: list, workers: int) -> DataFrame:
+    spark = g.vertices.sparkSession
+    load = np.concatenate([s.load.astype(object) for _, s in splits])
+    order = np.array(sorted(range(len(load)), key=lambda k: (-load[k], k)), np.int64)
+    worker = resident.lpt(load, order, workers)
+    parts, at = [], 0
+    for i, s in splits:
+        n, size = s.m.shape
+        m = pa.ListArray.from_arrays(pa.array(np.arange(n + 1) * size, pa.int32()), pa.array(s.m.reshape(-1), mask=s.m.reshape(-1) == NONE))
+        parts.append(pa.table({"query_id": pa.array(np.full(n, i), pa.int32()), "depth": pa.array(s.depth, pa.int32()), "m": m, "worker": pa.array(worker[at : at + n], pa.int32())}))
+        at += n
+    shared = spark.sparkContext.broadcast({i: (Steps.of(r.plan), index) for i, (r, index) in small.items()})
+
+    def run(source):
+        for b in source:
+            ids = b.column("query_id").to_numpy()
+            for i in np.unique(ids):
+                steps, index = shared.value[int(i)]
+                out = Output(steps, False)
+                for w, depth, images in groups(b.filter(pa.array(ids == i)), steps):
+                    for rows in out.run(index, w, depth, images):
+                        cols = [c.cast(pa.string()) for c in rows.columns[1:]]
+                        joined = pa.compute.binary_join_element_wise(*cols, "-")
+                        yield pa.RecordBatch.from_arrays([pa.array(np.full(rows.num_rows, i, np.int32)), joined], names=["query_id", "m"])
+
+    return spark.createDataFrame(pa.concat_tables(parts)).repartitionById(workers, "worker").mapInArrow(run, RESULT)
+
+
+def match_shapes(g: LabelledGraph, queries: dict[int, QueryGraph]) -> DataFrame:
+    """query_id, m as match_batch(), by extension alone: patterns with the same edges are matched together, their labels being
+    a small table (one row for each pattern) that is joined to the arcs. No jobs run before the result is asked for."""
     shapes: dict[tuple, dict[int, QueryGraph]] = {}
     for i, q in queries.items():
         if q.directed or q.edge_labels:
-            raise ValueError("batches are of undirected patterns without edge labels")
+            raise ValueError("shapes are of undirected patterns without edge labels")
         shapes.setdefault((q.size, q.edges), {})[i] = q
     spark = g.vertices.sparkSession
     arcs = g.arcs.select("src", "dst", "src_label", "dst_label")
@@ -45,19 +113,30 @@ def match_batch(g: LabelledGraph, queries: dict[int, QueryGraph]) -> DataFrame:
     return out
 
 
+def _neighbour_lists(g: LabelledGraph) -> DataFrame:
+    near = g.__dict__.get("_near")
+    if near is None:
+        near = g.__dict__["_near"] = written(g.neighbours(), "walk-neighbours")
+    return near
+
+
+def _starts(g: LabelledGraph, walks: int, seed: int) -> dict[int, int]:
+    """{walk: vertex}: the vertex number (walk * 7919 + seed) mod n, by id, of those with neighbours."""
+    n, near = g.vertices.count(), _neighbour_lists(g).select("vid")
+    have = near.count()
+    if not have:
+        return {}
+    wanted = {w: (w * 7919 + seed) % n % have for w in range(walks)}
+    rows = ranked(near, "_r", F.asc("vid")).filter(F.col("_r").isin(sorted(set(wanted.values()))))
+    at = {r["_r"]: r["vid"] for r in rows.collect()}  # one row for each start
+    return {w: at[k] for w, k in wanted.items()}
+
+
 def random_walks(g: LabelledGraph, walks: int, steps: int, seed: int = 1) -> DataFrame:
     """walk_id, step, vid: walks that start at the vertex number (walk * 7919 + seed) mod n, by id, and go on to neighbour
     number (seed * 31 + step * 17 + vid) mod degree, by id. One join for each step."""
-    n = g.vertices.count()
-    spark = g.vertices.sparkSession
-    near = written(g.neighbours(), "walk-neighbours")
-    # the starts' ids: positions among sorted ids, of vertices with neighbours
-    ids = near.select("vid").orderBy("vid")
-    wanted = {w: (w * 7919 + seed) % n for w in range(walks)}
-    top = [r["vid"] for r in ids.limit(max(wanted.values(), default=0) + 1).toLocalIterator()] if n <= 1_000_000 else None
-    if top is None:
-        raise ValueError("starts by position are for graphs of up to a million vertices; give starts instead")
-    return walks_from(near, spark.createDataFrame([(w, top[k % len(top)]) for w, k in wanted.items()], "walk_id int, vid long"), steps, seed)
+    starts = g.vertices.sparkSession.createDataFrame(list(_starts(g, walks, seed).items()), "walk_id int, vid long")
+    return walks_from(_neighbour_lists(g), starts, steps, seed)
 
 
 def walks_from(near: DataFrame, starts: DataFrame, steps: int, seed: int = 1) -> DataFrame:
@@ -67,17 +146,59 @@ def walks_from(near: DataFrame, starts: DataFrame, steps: int, seed: int = 1) ->
     for s in range(1, steps):
         k = ((seed * 31 + s * 17 + F.col("vid")) % F.size("nbrs")).cast("int")
         here = here.join(near, "vid").select("walk_id", F.lit(s).alias("step"), F.get("nbrs", k).alias("vid"))
+        if s % 20 == 0:
+            here = written(here, "walks")
         out = out.unionByName(here)
     return out
 
 
-def walk_queries(g: LabelledGraph, walks: DataFrame, size: int, sparse: bool) -> dict[int, QueryGraph]:
-    """Patterns of the walks that meet at least size vertices: the first size of them, with the walk's own steps (and, not
-    sparse, all edges between them). Walks are few and short, so they are read on the driver."""
-    paths: dict[int, list[int]] = {}
-    for r in sorted(walks.collect()):
-        paths.setdefault(r["walk_id"], []).append(r["vid"])
-    chosen = {w: list(dict.fromkeys(p))[:size] for w, p in paths.items()}
+def walk_paths(g: LabelledGraph, walks: int, steps: int, seed: int = 1, most: int = resident.MOST) -> dict[int, list[int]]:
+    """random_walks() on the driver, as lists; walked there if the graph has at most so many arcs, else by joins. Walks are as
+    many and as long as is asked for, whatever the graph's size."""
+    starts = _starts(g, walks, seed)
+    if g.arcs.count() > most:
+        rows = random_walks(g, walks, steps, seed).collect()
+        out: dict[int, list[int]] = {}
+        for r in sorted(rows):
+            out.setdefault(r["walk_id"], []).append(r["vid"])
+        return out
+    cols = g.arcs.select("src", "dst").distinct().toArrow().combine_chunks().columns
+    src, dst = (c.to_numpy() for c in cols)
+    order = np.lexsort((dst, src))
+    ids, begin = np.unique(src[order], return_index=True)
+    ends, dst = np.append(begin[1:], len(src)).tolist(), dst[order]
+    place = {v: k for k, v in enumerate(ids.tolist())}
+    begin = begin.tolist()
+    out = {}
+    for w, v in starts.items():
+        path = [v]
+        for s in range(1, steps):
+            k = place[v]
+            v = int(dst[begin[k] + (seed * 31 + s * 17 + v) % (ends[k] - begin[k])])
+            path.append(v)
+        out[w] = path
+    return out
+
+
+@dataclass(frozen=True)
+class Walked:
+    """A pattern collected by a walk, and the vertices it was collected from (one of its embeddings)."""
+
+    query: QueryGraph
+    vertices: tuple[int, ...]
+
+
+#: A pattern is sparse if its average degree is at most so much.
+SPARSE = 3
+
+
+def walk_queries(g: LabelledGraph, size: int, sparse: bool, count: int, tries: int | None = None, seed: int = 1) -> dict[int, Walked]:
+    """Patterns of size vertices: of the first count walks (out of tries, 4 * size steps each) that meet so many vertices and
+    have the density. A pattern has all edges between its vertices; a sparse one whose average degree would be over 3 keeps
+    the edges by which the walk came to a new vertex and, of the others, as many as its limit allows, in order. Not sparse
+    are walks whose average degree is over 3."""
+    paths = walk_paths(g, tries or 3 * count, 4 * size, seed)
+    chosen = {w: list(dict.fromkeys(p))[:size] for w, p in sorted(paths.items())}
     chosen = {w: vs for w, vs in chosen.items() if len(vs) == size}
     if not chosen:
         return {}
@@ -85,14 +206,40 @@ def walk_queries(g: LabelledGraph, walks: DataFrame, size: int, sparse: bool) ->
     members = F.broadcast(spark.createDataFrame([(w, i, v) for w, vs in chosen.items() for i, v in enumerate(vs)], "walk_id int, u int, vid long"))
     labels = {(r["walk_id"], r["u"]): r["label"] for r in g.vertices.join(members, "vid").collect()}
     a, b = members.select("walk_id", F.col("u").alias("u1"), F.col("vid").alias("src")), members.select("walk_id", F.col("u").alias("u2"), F.col("vid").alias("dst"))
-    inside = g.edges.join(a, "src").join(b, ["walk_id", "dst"]).select("walk_id", "u1", "u2").collect()
-    out = {}
+    inside: dict[int, set] = {}
+    for r in g.edges.join(a, "src").join(b, ["walk_id", "dst"]).select("walk_id", "u1", "u2").collect():
+        inside.setdefault(r["walk_id"], set()).add((min(r["u1"], r["u2"]), max(r["u1"], r["u2"])))
+    out: dict[int, Walked] = {}
     for w, vs in chosen.items():
-        at = {v: i for i, v in enumerate(vs)}
-        steps = {tuple(sorted((at[x], at[y]))) for x, y in zip(paths[w], paths[w][1:], strict=False) if x in at and y in at and x != y}
-        edges = steps if sparse else {tuple(sorted((r["u1"], r["u2"]))) for r in inside if r["walk_id"] == w}
-        try:
-            out[w] = QueryGraph(tuple(labels[w, i] for i in range(size)), tuple(sorted(edges)))
-        except ValueError:  # the first vertices may only be connected by later ones
+        edges = inside[w]
+        if 2 * len(edges) > SPARSE * size:
+            if sparse:
+                at = {v: i for i, v in enumerate(vs)}
+                came: dict[int, tuple[int, int]] = {}
+                for x, y in zip(paths[w], paths[w][1:], strict=False):
+                    if x in at and y in at and at[y] not in came and at[y] > at[x]:
+                        came[at[y]] = at[x], at[y]
+                tree = {came[u] for u in range(1, size)}
+                edges = tree | set(sorted(edges - tree)[: math.floor(SPARSE * size / 2) - len(tree)])
+        elif not sparse:
             continue
+        out[w] = Walked(QueryGraph(tuple(labels[w, i] for i in range(size)), tuple(sorted(edges))), tuple(vs))
+        if len(out) == count:
+            break
     return out
+
+
+def contains(g: LabelledGraph, walked: Walked) -> bool:
+    """Whether the method finds the walk's own embedding: index and search with every vertex's candidates cut down to it."""
+    q = walked.query
+    arcs = resident.arcs_of(g, q)
+    if arcs is None:
+        own = g.induced(g.vertices.filter(F.col("vid").isin(*walked.vertices)).select("vid"))
+        arcs = resident.arcs_of(own, q)
+    sets = {u: np.array([v]) for u, v in enumerate(walked.vertices)}
+    given = resident.prepared(g, q, arcs=arcs)
+    if not all(v in given.sets[u] for u, v in enumerate(walked.vertices)):
+        return False
+    r = resident.build(q, given.plan, arcs, sets)
+    found = [m for m in r.built().finish({r.plan.tree.root: sets[r.plan.tree.root]}, 1)]
+    return [tuple(int(m[u][0]) for u in range(q.size)) for m in found] == [walked.vertices]

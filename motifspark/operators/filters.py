@@ -11,7 +11,7 @@ All vertices of a query share one profile table: one aggregation of the arcs at
 from __future__ import annotations
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from motifspark.common import written
@@ -57,7 +57,7 @@ def candidates(g: LabelledGraph, q: QueryGraph, filters: tuple[str, ...] = DEFAU
     # one pass over the profile for all query vertices
     found = rows.select(F.col("vid").alias("v"), F.explode(F.array_compact(F.array(*tests))).alias("u")).select("u", "v")
     if "core" in filters:
-        cores = core_numbers(g)
+        cores = core_numbers(g, max(q.cores))
         need = F.element_at(F.array(*map(F.lit, q.cores)), F.col("u") + 1)
         found = found.join(cores, found["v"] == cores["vid"]).filter(F.col("core") >= need).select("u", "v")
     if "khop" in filters:
@@ -70,26 +70,21 @@ def candidates(g: LabelledGraph, q: QueryGraph, filters: tuple[str, ...] = DEFAU
 def core_numbers(g: LabelledGraph, most: int | None = None) -> DataFrame:
     """vid, core: the largest k such that the vertex lies in a part where all have k neighbours (up to most, if given).
 
-    Vertices are peeled in rounds; each round's survivors are written, so the lineage stays short.
+    Every vertex starts at its degree (or most) and goes to the largest h such that h of its neighbours stand at h or more,
+    until none changes. A round is an aggregation of the arcs by (vertex, neighbour's value) and one sum down the values,
+    so a hub costs as many rows as its neighbours have different values. Values are written each round.
     """
-    ends = written(g.arcs.select("src", "dst").distinct(), "peel")
-    core = g.vertices.select("vid", F.lit(0).alias("core"))
-    k = 0
-    while most is None or k < most:
-        k += 1
-        n = ends.count()
-        while True:
-            keep = ends.groupBy("src").count().filter(F.col("count") >= k).select("src")
-            ends = written(ends.join(keep, "src", "left_semi").join(keep.withColumnRenamed("src", "dst"), "dst", "left_semi").select("src", "dst"), "peel")
-            left = ends.count()
-            if left == n:
-                break
-            n = left
-        if not n:
-            break
-        here = ends.select(F.col("src").alias("vid")).distinct().withColumn("in_core", F.lit(k))
-        core = written(core.join(here, "vid", "left").select("vid", F.coalesce("in_core", "core").alias("core")), "cores")
-    return core
+    ends = written(g.arcs.select("src", "dst").distinct(), "core-arcs")
+    cap = (lambda c: F.least(c, F.lit(most))) if most is not None else (lambda c: c)
+    now = written(ends.groupBy(F.col("src").alias("vid")).agg(cap(F.count("*")).cast("int").alias("core")), "cores")
+    down = Window.partitionBy("src").orderBy(F.desc("there"))
+    while True:
+        seen = ends.join(now.select(F.col("vid").alias("dst"), F.col("core").alias("there")), "dst").groupBy("src", "there").agg(F.count("*").alias("n"))
+        best = seen.withColumn("upto", F.sum("n").over(down)).groupBy(F.col("src").alias("vid")).agg(F.max(F.least("there", "upto")).alias("h"))
+        after = written(now.join(best, "vid").select("vid", F.least("core", "h").cast("int").alias("core"), (F.col("h") < F.col("core")).alias("moved")), "cores")
+        now = after.select("vid", "core")
+        if after.filter("moved").isEmpty():
+            return g.vertices.select("vid").join(now, "vid", "left").select("vid", F.coalesce("core", F.lit(0)).alias("core"))
 
 
 def _reach(q: QueryGraph, u: int, hops: int) -> dict[int, int]:

@@ -65,7 +65,7 @@ def _all(sets: dict[int, DataFrame]) -> DataFrame:
     return found
 
 
-def build_index(g: LabelledGraph, plan: Plan, filters: tuple[str, ...] = DEFAULT, refine: str = "bottom_up", start: DataFrame | None = None, counts: dict[int, int] | None = None, max_rounds: int = 50) -> CandidateIndex:
+def build_index(g: LabelledGraph, plan: Plan, filters: tuple[str, ...] = DEFAULT, refine: str = "bottom_up", start: DataFrame | None = None, counts: dict[int, int] | None = None) -> CandidateIndex:
     """The index of a plan. refine: "none" (filters only), "top_down", "bottom_up" (both passes) or "fixpoint"."""
     if refine not in ("none", "top_down", "bottom_up", "fixpoint"):
         raise ValueError(f"unknown refinement {refine}")
@@ -93,7 +93,7 @@ def build_index(g: LabelledGraph, plan: Plan, filters: tuple[str, ...] = DEFAULT
         one_pass(False)
     if refine == "fixpoint":
         size = None
-        for _ in range(max_rounds):
+        while True:
             now = [sets[u].count() for u in range(q.size)]
             if now == size:
                 break

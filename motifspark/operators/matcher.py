@@ -1,16 +1,20 @@
 """Matching end to end.
 
 decomposed: index, loads, prefixes of bounded load, assignment to workers, and the workers finish their prefixes side by
-side. serial: the same search as one task. naive: one-vertex prefixes dealt out in turn. backtrack: plain backtracking
-on label-filtered adjacency, without index. The join-based methods are those of baselines.py.
+side. serial: the same index, and the whole search in one task. naive: one-vertex prefixes dealt out in turn. backtrack:
+one task, no candidates but by label, no refinement. The join-based methods are those of baselines.py.
+
+Each step before the workers has two forms with one result: on tables, by joins (index.py, loads.py, splitting.py,
+assignment.py), and for queries with few arcs, on arrays (resident.py). Which one is used is decided by a count.
 """
 
 from __future__ import annotations
 
 import itertools
-from dataclasses import dataclass
+import time
+from dataclasses import dataclass, field
 
-import pyarrow as pa
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,26 +22,29 @@ from motifspark.common import written
 from motifspark.plans.pattern import QueryGraph
 from motifspark.plans.planner import Plan, make_plan
 
-from . import baselines, leaves
-from .assignment import assign_workers, numbered, worker_loads
-from .enumeration import enumerate_prefixes, images
+from . import baselines, leaves, resident
+from .assignment import HEAD, assign_workers, numbered, worker_loads
+from .enumeration import enumerate_prefixes, finish_workers, images
 from .filters import DEFAULT, candidate_counts, candidates
 from .graph import LabelledGraph
 from .index import CandidateIndex, build_index
 from .loads import BranchLoads, branch_loads
-from .splitting import Prefixes, roots, split_prefixes
+from .search import Index, Steps, with_shared_index
+from .splitting import Prefixes, split_prefixes
+
+WORKED = ("decomposed", "naive", "serial", "backtrack")
 
 
 @dataclass
 class Prepared:
-    """What is ready before enumeration."""
+    """What is ready before enumeration, as tables."""
 
     plan: Plan
     index: CandidateIndex
     loads: BranchLoads
 
 
-def prepare(g: LabelledGraph, q: QueryGraph, filters: tuple[str, ...] = DEFAULT, refine: str = "bottom_up", root: int | None = None, order: str = "cfl_path", given: tuple[int, ...] | None = None, load_mode: str = "bigint") -> Prepared:
+def prepare(g: LabelledGraph, q: QueryGraph, filters: tuple[str, ...] = DEFAULT, refine: str = "bottom_up", root: int | None = None, order: str = "core_first", given: tuple[int, ...] | None = None, load_mode: str = "bigint") -> Prepared:
     """Candidates, plan, index and loads. Unless all is given, the plan is made from the candidates' counts."""
     start = written(candidates(g, q, filters), "candidates")
     counts = candidate_counts(start)
@@ -46,51 +53,130 @@ def prepare(g: LabelledGraph, q: QueryGraph, filters: tuple[str, ...] = DEFAULT,
     return Prepared(plan, index, branch_loads(index, load_mode))
 
 
-def assigned_prefixes(p: Prepared, prefixes: Prefixes, workers: int, assign: str) -> DataFrame:
+def assigned_prefixes(p: Prepared, prefixes: Prefixes, workers: int, assign: str, head: int = HEAD) -> DataFrame:
     """prefix_id, depth, m, load, worker."""
-    return assign_workers(numbered(prefixes.rows()), workers, assign)
+    return assign_workers(numbered(prefixes.rows()), workers, assign, head)
+
+
+@dataclass
+class Work:
+    """Assigned prefixes, ready to be finished: rows() are the embeddings, spent() what each worker did. began, ready (index
+    and order made) and dealt are times of the driver's clock, cpu the driver's seconds so far."""
+
+    plan: Plan
+    workers: int
+    run: object
+    subtasks: int | None = None
+    index_edges: int | None = None
+    total_load: object = None
+    times: dict = field(default_factory=dict)
+
+    def rows(self) -> DataFrame:
+        """worker, m0, m1, ..."""
+        return self.run(False)
+
+    def spent(self) -> DataFrame:
+        return self.run(True)
+
+
+def _options(method: str, options: dict) -> dict:
+    return {"filters": ("label",), "refine": "none", "order": "connected", "root": 0} | options if method == "backtrack" else options
 
 
-def placed(assigned: DataFrame, plan: Plan, workers: int) -> dict[int, DataFrame]:
-    """The assigned prefixes of each depth, on the partition that is their worker's number."""
-    there = assigned.repartitionById(workers, "worker")
-    out = {}
-    for k in range(1, plan.query.size + 1):
-        out[k] = there.filter(F.col("depth") == k).select(*(F.get("m", F.lit(u)).alias(f"m{u}") for u in plan.order[:k]), "worker")
-    return out
+def work(g: LabelledGraph, q: QueryGraph, method: str = "decomposed", workers: int = 30, assign: str = "lpt", delta: float | None = None, delta_factor: float = 1.0, split_depth: int | None = None, place: str = "auto", load_model: str = "tree", head: int = HEAD, **options) -> Work:
+    """The first phase of a method: what is left is to run the workers.
+
+    place: "memory" (arrays; an error if there are too many arcs), "tables", or "auto", which counts. load_model "sampled"
+    scales the loads of each depth, before they are assigned, by what a tenth of its prefixes really leads to.
+    """
+    if place not in ("auto", "memory", "tables"):
+        raise ValueError(f"unknown place {place}")
+    if load_model not in ("tree", "sampled"):
+        raise ValueError(f"unknown load model {load_model}")
+    options = _options(method, options)
+    one = method in ("serial", "backtrack")
+    workers = 1 if one else workers
+    depth = 1 if one or method == "naive" else split_depth
+    how = "naive" if method == "naive" else assign
+    times = {"began": time.perf_counter()}
+    r = None if place == "tables" else resident.prepared(g, q, **options)
+    if r is None and place == "memory":
+        raise ValueError(f"the query's label pairs have more than {resident.MOST} arcs")
+    if r is not None:
+        index = Index(Steps.of(r.plan), r.edges, r.closing) if method == "backtrack" else r.built()
+        if method == "backtrack":
+            r.loads[r.plan.tree.root] = r.sets[r.plan.tree.root], np.ones(len(r.sets[r.plan.tree.root]), object)
+        times["ready"] = time.perf_counter()
+        found = resident.split(index, r, workers, delta, delta_factor, depth)
+        spark = g.vertices.sparkSession
+        shared = spark.sparkContext.broadcast(index)  # at most resident.MOST pairs
+        steps = Steps.of(r.plan)
+
+        def finished(s, worker, spent: bool) -> DataFrame:
+            run, schema = with_shared_index(lambda: shared.value, steps, spent)
+            return resident.as_rows(spark, s, worker).repartitionById(max(workers, int(worker.max(initial=0)) + 1), "worker").mapInArrow(run, schema)
+
+        if load_model == "sampled":
+            found.load = resident.corrected(found, lambda s, d: finished(s, d, True))
+        worker = resident.assign(found, workers, how, head)
+        times["dealt"] = time.perf_counter()
+        return Work(r.plan, workers, lambda spent: finished(found, worker, spent), len(worker), r.index_edges, found.total, times)
+    if method == "backtrack":
+        p = Prepared(plan := make_plan(q, root=options["root"], order=options["order"], given=options.get("given")), None, _unrefined(g, plan))
+    else:
+        p = prepare(g, q, **options)
+    times["ready"] = time.perf_counter()
+    found = split_prefixes(g, p.loads, workers, delta, delta_factor, depth)
+    if load_model == "sampled":
+        from .measures import sampled_scale
+
+        scale = {r["depth"]: r["scale"] for r in sampled_scale(g, p, found).collect()}  # a number for each depth
+        for k, s in scale.items():
+            found.by_depth[k] = found.by_depth[k].withColumn("load", F.greatest(F.round(F.col("load") * s), F.lit(1)).cast("decimal(38,0)"))
+    dealt = numbered(found.rows()).withColumn("worker", F.lit(0)) if workers == 1 else assigned_prefixes(p, found, workers, how, head)
+    times["dealt"] = time.perf_counter()
+    return Work(p.plan, workers, lambda spent: finish_workers(dealt, g, p.loads, workers, spent), times=times)
+
+
+def _unrefined(g: LabelledGraph, plan: Plan) -> BranchLoads:
+    """All arcs of the tree edges' labels, all loads 1."""
+    q, one = plan.query, F.lit(1).cast("long")
+    edges = {u: g.relation(q, plan.tree.parent[u], u, "parent_v", "child_v").withColumns({"load": one, "s": one}) for u in plan.tree.sequence[1:]}
+    rows = g.vertices.filter(F.col("label") == q.labels[plan.tree.root]).select(F.lit(plan.tree.root).alias("u"), F.col("vid").alias("v"), one.alias("load"))
+    return BranchLoads(plan, "bigint", rows, rows.limit(0), edges)
 
 
-def match(g: LabelledGraph, q: QueryGraph, method: str = "decomposed", workers: int = 30, assign: str = "lpt", delta: float | None = None, delta_factor: float = 1.0, split_depth: int | None = None, mode: str = "join", induced: bool = False, distinct_subgraphs: bool = False, merge_twins: bool = False, limit: int | None = None, shares: tuple[int, ...] | None = None, **prepared) -> DataFrame:
+def match(g: LabelledGraph, q: QueryGraph, method: str = "decomposed", mode: str = "workers", induced: bool = False, distinct_subgraphs: bool = False, merge_twins: bool = False, limit: int | None = None, shares: tuple[int, ...] | None = None, with_worker: bool = False, **how) -> DataFrame:
     """All embeddings of q in g, as m0, m1, ...
 
+    mode (of the worked methods): "workers" finishes each worker's prefixes in its own task, "join" all prefixes by joins.
     induced: images of vertices without edge mustn't have one. distinct_subgraphs: one embedding for each set of images
     that the pattern's symmetries make equal. merge_twins: equivalent vertices are matched in one order, then permuted.
-    limit: at most so many embeddings, whichever come first. Further arguments go to prepare().
+    limit: at most so many embeddings, whichever come first. with_worker: the worker that found a row, too. Further
+    arguments go to work().
     """
     twins = q.twins if merge_twins else ()
+    if mode not in ("workers", "join"):
+        raise ValueError(f"unknown mode {mode}")
     if q.size == 1:
         rows = baselines.single(g, q)
     elif method in baselines.METHODS:
         rows = baselines.hypercube(g, q, shares) if method == "hypercube" else baselines.METHODS[method](g, q)
-        for us in twins:
-            for a, b in itertools.pairwise(us):
-                rows = rows.filter(F.col(f"m{a}") < F.col(f"m{b}"))
-    elif method == "backtrack":
-        rows = backtrack(g, q)
-    elif method in ("decomposed", "naive", "serial"):
-        p = prepare(g, q, **prepared)
-        if method == "serial":
-            by_depth = {1: roots(p.loads).coalesce(1)}
-        elif method == "naive":
-            by_depth = placed(assigned_prefixes(p, split_prefixes(g, p.loads, workers, split_depth=1), workers, "naive"), p.plan, workers)
-        else:
-            by_depth = placed(assigned_prefixes(p, split_prefixes(g, p.loads, workers, delta, delta_factor, split_depth), workers, assign), p.plan, workers)
-        rows = enumerate_prefixes(by_depth, g, p.loads, mode="arrow" if method == "serial" and mode == "arrow" else mode)
-        for us in twins:
-            for a, b in itertools.pairwise(us):
-                rows = rows.filter(F.col(f"m{a}") < F.col(f"m{b}"))
+    elif method in WORKED and mode == "workers":
+        rows = work(g, q, method, **how).rows()
+        rows = rows if with_worker else rows.drop("worker")
+    elif method in ("decomposed", "naive"):
+        split = {k: how.pop(k) for k in ("delta", "delta_factor", "split_depth") if k in how}
+        workers = how.pop("workers", 30)
+        for k in ("assign", "head", "place", "load_model"):
+            how.pop(k, None)
+        p = prepare(g, q, **how)
+        rows = enumerate_prefixes(split_prefixes(g, p.loads, workers, **({"split_depth": 1} if method == "naive" else split)).by_depth, g, p.loads)
     else:
-        raise ValueError(f"unknown method {method}")
+        raise ValueError(f"unknown method {method}, or not by joins")
+    for us in twins:
+        for a, b in itertools.pairwise(us):
+            rows = rows.filter(F.col(f"m{a}") < F.col(f"m{b}"))
     for us in twins:
         rows = _permuted(rows, us)
     if induced:
@@ -123,50 +209,6 @@ def _induced(rows: DataFrame, g: LabelledGraph, q: QueryGraph) -> DataFrame:
     return rows.select(*(f"m{u}" for u in range(q.size)))
 
 
-def backtrack(g: LabelledGraph, q: QueryGraph, most: int = 500_000) -> DataFrame:
-    """Plain backtracking in a fixed connected order, in one task, on the adjacency of the query's label pairs (which must
-    have at most so many arcs)."""
-    order = make_plan(q, order="connected", root=0).order
-    pairs = {(q.labels[a], q.labels[b]) for a, b in q.edges} | {(q.labels[b], q.labels[a]) for a, b in q.edges}
-    test = F.lit(False)
-    for a, b in pairs:
-        test |= (F.col("src_label") == a) & (F.col("dst_label") == b)
-    arcs = g.arcs.filter(test).select("src", "dst", "dst_label", "along", F.coalesce("elabel", F.lit(-1)).alias("elabel"))
-    if (n := arcs.count()) > most:
-        raise ValueError(f"plain backtracking keeps {most} arcs at most; there are {n}")
-    near: dict[int, dict[int, set]] = {}
-    for r in arcs.toLocalIterator():
-        near.setdefault(r["src"], {}).setdefault(r["dst_label"], set()).add((r["dst"], r["along"], r["elabel"]))
-    shared = g.vertices.sparkSession.sparkContext.broadcast(near)
-    needs = {(a, b): q.relations(a, b) for a in range(q.size) for b in q.neighbours[a]}
-    labels, directed, size = q.labels, g.directed, q.size
-
-    def run(source):
-        near = shared.value
-
-        def linked(a: int, va: int, b: int, v: int) -> bool:
-            have = near.get(va, {}).get(labels[b], ())
-            return all(any(x == v and (not directed or along == d) and (label is None or e == label) for x, d, e in have) for along, label in needs[a, b])
-
-        def grow(m: dict):
-            if len(m) == size:
-                yield tuple(m[u] for u in range(size))
-                return
-            u = order[len(m)]
-            before = [w for w in m if (w, u) in needs]
-            for v in {x for x, _, _ in near.get(m[before[0]], {}).get(labels[u], ())}:
-                if v not in m.values() and all(linked(w, m[w], u, v) for w in before):
-                    yield from grow({**m, u: v})
-
-        for b in source:
-            found = [row for v in b.column("v").to_pylist() for row in grow({order[0]: v})]
-            if found:
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*found, strict=True)], names=[f"m{u}" for u in range(size)])
-
-    start = g.vertices.filter(F.col("label") == q.labels[order[0]]).select(F.col("vid").alias("v")).coalesce(1)
-    return start.mapInArrow(run, ", ".join(f"m{u} long" for u in range(size)))
-
-
 def count_matches(g: LabelledGraph, q: QueryGraph, leaf_mode: str = "count", **options) -> DataFrame:
     """n: the number of embeddings; leaf_mode "count" counts leaves where that is possible, "expand" lists all."""
     if leaf_mode == "expand":
@@ -196,21 +238,9 @@ def faults(rows: DataFrame, g: LabelledGraph, q: QueryGraph) -> DataFrame:
 
 
 def worker_matches(g: LabelledGraph, p: Prepared, assigned: DataFrame, workers: int) -> DataFrame:
-    """worker, matches: the embeddings that each worker's prefixes really lead to."""
-    plan = p.plan
-    rows, order = None, plan.order
-    for k in range(1, plan.query.size + 1):
-        here = assigned.filter(F.col("depth") == k).select("worker", *(F.get("m", F.lit(u)).alias(f"m{u}") for u in order[:k]))
-        rows = here if rows is None else rows.unionByName(here)
-        if k < plan.query.size:
-            u, par = order[k], plan.tree.parent[order[k]]
-            rows = rows.join(p.loads.edges[u].select(F.col("parent_v").alias(f"m{par}"), F.col("child_v").alias(f"m{u}")), f"m{par}")
-            for w in plan.clashes(u):
-                rows = rows.filter(F.col(f"m{w}") != F.col(f"m{u}"))
-            for w in plan.back(u):
-                rows = rows.join(g.relation(plan.query, w, u, f"m{w}", f"m{u}"), [f"m{w}", f"m{u}"], "left_semi")
-    sums = rows.groupBy("worker").agg(F.count("*").alias("matches"))
-    return worker_loads(assigned, workers).join(sums, "worker", "left").select("worker", "load", "subtasks", F.coalesce("matches", F.lit(0)).alias("matches"))
-
-
-__all__ = ["Prepared", "assigned_prefixes", "backtrack", "count_matches", "exists_match", "faults", "images", "match", "placed", "prepare", "worker_matches"]
+    """worker, load, subtasks, matches: the embeddings that each worker's prefixes really lead to."""
+    done = finish_workers(assigned, g, p.loads, workers, spent=True).groupBy("worker").agg(F.sum("matches").alias("matches"))
+    return worker_loads(assigned, workers).join(done, "worker", "left").select("worker", "load", "subtasks", F.coalesce("matches", F.lit(0)).alias("matches"))
+
+
+__all__ = ["Prepared", "Work", "assigned_prefixes", "count_matches", "exists_match", "faults", "images", "match", "prepare", "work", "worker_matches"]

@@ -1,69 +1,125 @@
-"""Cost and accuracy measures."""
+"""Cost and accuracy measures.
+
+timed() gives a query's total and enumeration time, CPU time and the workers' times; over_set() those of a query set. A
+run that passes its time limit is cancelled and counts as infinite.
+"""
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from dataclasses import dataclass
+from statistics import mean
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .enumeration import enumerate_prefixes
+from motifspark.common import written
+
 from .graph import LabelledGraph
-from .matcher import Prepared, assigned_prefixes, match, placed, prepare
-from .splitting import Prefixes, split_prefixes
+from .matcher import WORKED, Prepared, match, work
+from .splitting import Prefixes
 
 #: A query set that takes longer counts as infinite.
 LIMIT_S = 3 * 3600.0
+INF = float("inf")
 
 
 @dataclass
 class Timing:
+    """Means over the runs, in milliseconds. cpu_ms: the driver's until the prefixes are dealt, and the workers'. worker_max
+    and worker_min: of the workers' time for their prefixes (0 for an idle worker). matches: embeddings."""
+
     total_ms: float
     enum_ms: float
-    runs: int
+    cpu_ms: float = 0.0
+    worker_max: float = 0.0
+    worker_min: float = 0.0
+    subtasks: int = 0
+    matches: int = 0
+    runs: int = 0
 
     @property
     def finite(self) -> bool:
-        return self.total_ms != float("inf")
+        return self.total_ms != INF
+
+    def speedup(self, other: Timing) -> float:
+        """How many times faster than other, by total time."""
+        return other.total_ms / self.total_ms
 
 
 def consume(df: DataFrame) -> None:
     df.write.format("noop").mode("overwrite").save()
 
 
+class Deadline:
+    """Cancels the jobs of a block that is still running after so many seconds; passed says whether that was so."""
+
+    def __init__(self, spark, limit_s: float):
+        self.context, self.tag, self.passed = spark.sparkContext, f"limit-{uuid.uuid4().hex}", False
+        self.timer = threading.Timer(min(limit_s, 1e6), self._cancel)
+        self.timer.daemon = True
+
+    def _cancel(self) -> None:
+        self.passed = True
+        self.context.cancelJobsWithTag(self.tag)
+
+    def __enter__(self) -> Deadline:
+        self.context.addJobTag(self.tag)
+        self.timer.start()
+        return self
+
+    def __exit__(self, kind, error, trace) -> bool:
+        self.timer.cancel()
+        self.context.removeJobTag(self.tag)
+        return self.passed and kind is not None  # what a cancelled job raises ends here
+
+
+def _once(g: LabelledGraph, q, method: str, workers: int, options: dict) -> Timing:
+    cpu, began = time.process_time(), time.perf_counter()
+    if method not in WORKED:
+        n = match(g, q, method, **options).count()
+        took = 1000 * (time.perf_counter() - began)
+        return Timing(took, took, matches=n, runs=1)
+    w = work(g, q, method, workers, **options)
+    cpu = 1000 * (time.process_time() - cpu)
+    spent = w.spent().groupBy("worker").agg(*(F.sum(c).alias(c) for c in ("subtasks", "matches", "cpu_ms", "wall_ms"))).collect()  # a row for each worker
+    done = time.perf_counter()
+    walls = [r["wall_ms"] for r in spent] + [0.0] * (w.workers - len(spent))
+    return Timing(1000 * (done - began), 1000 * (done - w.times["ready"]), cpu + sum(r["cpu_ms"] for r in spent), max(walls), min(walls), sum(r["subtasks"] for r in spent), sum(r["matches"] for r in spent), 1)
+
+
 def timed(g: LabelledGraph, q, method: str = "decomposed", repeats: int = 3, limit_s: float = LIMIT_S, workers: int = 30, **options) -> Timing:
-    """Mean total and enumeration time of a query over the repeats; infinite if a run passes the limit."""
-    totals, enums = [], []
+    """Mean times of a query over the repeats; infinite if a run passes the limit, which cancels it. Matches are counted in
+    the workers."""
+    runs = []
     for _ in range(repeats):
+        with Deadline(g.vertices.sparkSession, limit_s) as limit:
+            runs.append(_once(g, q, method, workers, options))
+        if limit.passed:
+            return Timing(INF, INF, runs=len(runs))
+    first = runs[0]
+    middle = {c: mean(getattr(r, c) for r in runs) for c in ("total_ms", "enum_ms", "cpu_ms", "worker_max", "worker_min")}
+    return Timing(**middle, subtasks=first.subtasks, matches=first.matches, runs=repeats)
+
+
+def over_set(g: LabelledGraph, queries: dict, method: str = "decomposed", repeats: int = 3, limit_s: float = LIMIT_S, workers: int = 30, **options) -> Timing:
+    """Mean times of a query of the set; infinite if all together pass the limit."""
+    found, left = [], limit_s
+    for q in queries.values():
         began = time.perf_counter()
-        if method in ("decomposed", "naive", "serial"):
-            p = prepare(g, q)
-            ready = time.perf_counter()
-            if method == "serial":
-                from .splitting import roots
-
-                rows = enumerate_prefixes({1: roots(p.loads).coalesce(1)}, g, p.loads, **options)
-            else:
-                found = split_prefixes(g, p.loads, workers, split_depth=1 if method == "naive" else None)
-                rows = enumerate_prefixes(placed(assigned_prefixes(p, found, workers, "naive" if method == "naive" else "lpt"), p.plan, workers), g, p.loads, **options)
-        else:
-            ready = began
-            rows = match(g, q, method, **options)
-        consume(rows)
-        done = time.perf_counter()
-        totals.append(1000 * (done - began))
-        enums.append(1000 * (done - ready))
-        if done - began > limit_s:
-            return Timing(float("inf"), float("inf"), len(totals))
-    return Timing(sum(totals) / repeats, sum(enums) / repeats, repeats)
+        found.append(timed(g, q, method, repeats, left, workers, **options))
+        left -= time.perf_counter() - began
+        if not found[-1].finite or left <= 0:
+            return Timing(INF, INF, runs=len(found))
+    middle = {c: mean(getattr(r, c) for r in found) for c in ("total_ms", "enum_ms", "cpu_ms", "worker_max", "worker_min")}
+    return Timing(**middle, subtasks=sum(r.subtasks for r in found), matches=sum(r.matches for r in found), runs=len(found))
 
 
 def load_accuracy(g: LabelledGraph, p: Prepared, prefixes: Prefixes) -> DataFrame:
     """depth, m, load, matches, q_error of every prefix: its estimate and the embeddings that it leads to (at least 1 each)."""
     rows = prefixes.rows().withColumn("id", F.monotonically_increasing_id())
-    from motifspark.common import written
-
     rows = written(rows, "accuracy")
     order, plan = p.plan.order, p.plan
     grown = None
@@ -84,6 +140,7 @@ def load_accuracy(g: LabelledGraph, p: Prepared, prefixes: Prefixes) -> DataFram
 
 
 def sampled_scale(g: LabelledGraph, p: Prepared, prefixes: Prefixes, one_in: int = 10) -> DataFrame:
-    """depth, scale: embeddings over load of a fixed tenth (by hash) of each depth's prefixes, to correct loads by."""
-    acc = load_accuracy(g, p, prefixes).filter(F.pmod(F.xxhash64(F.to_json(F.struct("m"))), F.lit(one_in)) == 0)
+    """depth, scale: embeddings over load of a fixed tenth (by the sum of the images) of each depth's prefixes."""
+    images = F.aggregate("m", F.lit(0).cast("long"), lambda a, x: a + F.coalesce(x, F.lit(0)))
+    acc = load_accuracy(g, p, prefixes).filter(images % one_in == 0)
     return acc.groupBy("depth").agg((F.sum("matches") / F.greatest(F.sum("load"), F.lit(1))).alias("scale"))

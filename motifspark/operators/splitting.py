@@ -3,7 +3,8 @@
 A prefix is split, by mapping one more vertex, as long as its load is over the limit (and it isn't complete). Whether it
 is depends on the prefix alone, so all prefixes of one depth are split at once: light ones are put out, heavy ones are
 joined to the index. There are at most as many rounds as vertices. A child's load follows from its parent's: divided by
-the sum over the mapped vertex's candidates, times the load of the one taken; that division leaves no rest.
+the sum over the mapped vertex's candidates, times the load of the one taken; that division leaves no rest. Decimal loads
+may be saturated, so there a child's load is made anew from the definition.
 """
 
 from __future__ import annotations
@@ -17,7 +18,7 @@ from motifspark.common import written
 from motifspark.plans.planner import Plan
 
 from .graph import LabelledGraph
-from .loads import TYPES, BranchLoads, times
+from .loads import TYPES, BranchLoads, prefix_load, times
 
 
 @dataclass
@@ -54,11 +55,14 @@ def extend(prefixes: DataFrame, depth: int, g: LabelledGraph, loads: BranchLoads
         rows = rows.filter(F.col(f"m{w}") != F.col(f"m{u}"))
     for w in plan.back(u):
         rows = rows.join(g.relation(plan.query, w, u, f"m{w}", f"m{u}"), [f"m{w}", f"m{u}"], "left_semi")
+    mapped = [f"m{x}" for x in plan.order[: depth + 1]]
+    if "load" in prefixes.columns and loads.mode == "decimal":
+        return prefix_load(rows.select(*mapped), depth + 1, loads)
     if "load" in prefixes.columns:
         kind = TYPES[loads.mode]
         share = F.expr("load div s").cast(kind) if loads.mode == "bigint" else (F.col("load") / F.col("s")).cast(kind)
         rows = rows.withColumn("load", times(share, F.col("_below"), loads.mode).cast(kind))
-    return rows.select(*[f"m{x}" for x in plan.order[: depth + 1]], *(["load"] if "load" in prefixes.columns else []))
+    return rows.select(*mapped, *(["load"] if "load" in prefixes.columns else []))
 
 
 def split_limit(total, workers: int, delta: float | None = None, delta_factor: float = 1.0) -> int:

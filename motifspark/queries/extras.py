@@ -21,24 +21,28 @@ _GRAPHS = {
     "part_thin": ({}, THIN),
     "part_dense": ({}, DENSE),
     "trade": ({"labels": "mid"}, S.trade_sql("mid")),
-    "user_succession": ({}, f"{_FOLLOW},\ne as (select distinct least(user_id, nxt) as src, greatest(user_id, nxt) as dst from ev where nxt is not null and nxt <> user_id),\n{S.ARCS}"),
-    "shared_lines": ({}, f"""v as (select doc_id as vid, cast(dense_rank() over (order by lang) - 1 as integer) as label from documents),
-ln as (select distinct doc_id, trim(line, ' ') as line from (select doc_id, unnest(string_split(text, chr(10))) as line from documents) where length(trim(line, ' ')) >= 20),
-few as (select line from ln group by line having count(*) between 2 and 20),
-e as (select distinct a.doc_id as src, b.doc_id as dst from ln a join ln b on a.line = b.line and a.doc_id < b.doc_id join few on few.line = a.line),
+    "user_succession": ({}, f"{_FOLLOW},\ne as materialized (select distinct least(user_id, nxt) as src, greatest(user_id, nxt) as dst from ev where nxt is not null and nxt <> user_id),\n{S.ARCS}"),
+    "shared_lines": ({}, f"""v as materialized (select doc_id as vid, cast(dense_rank() over (order by lang) - 1 as integer) as label from documents),
+ln as materialized (select distinct doc_id, trim(line, ' ') as line from (select doc_id, unnest(string_split(text, chr(10))) as line from documents) where length(trim(line, ' ')) >= 20),
+few as materialized (select line from ln group by line having count(*) between 2 and 20),
+e as materialized (select distinct a.doc_id as src, b.doc_id as dst from ln a join ln b on a.line = b.line and a.doc_id < b.doc_id join few on few.line = a.line),
 {S.ARCS}"""),
-    "turn_chain": ({}, f"""t as (select distinct conv_id, turn, role from conversations), v as (select distinct conv_id * 1000 + turn as vid, cast(dense_rank() over (order by role) - 1 as integer) as label from t),
-n as (select conv_id * 1000 + turn as src, lead(conv_id * 1000 + turn) over (partition by conv_id order by turn) as dst from t), e as (select distinct src, dst from n where dst is not null and src <> dst),
+    "turn_chain": ({}, f"""t as materialized (select distinct conv_id, turn, role from conversations), v as materialized (select distinct conv_id * 1000 + turn as vid, cast(dense_rank() over (order by role) - 1 as integer) as label from t),
+n as materialized (select conv_id * 1000 + turn as src, lead(conv_id * 1000 + turn) over (partition by conv_id order by turn) as dst from t), e as materialized (select distinct src, dst from n where dst is not null and src <> dst),
 {S.ARCS}"""),
 }
 for name, (o, sql) in _GRAPHS.items():
     add(f"graph_{name}_edges", lambda s, d, name=name, o=o: graph(s, d, name, **o).edges, f"with {sql}\nselect src, dst from e")
     add(f"graph_{name}_labels", lambda s, d, name=name, o=o: graph(s, d, name, **o).vertices.groupBy("label").agg(F.count("*").alias("n")), f"with {sql}\nselect label, count(*) as n from v group by 1")
-for name in ("similar_vectors", "page_links", "geo"):
-    add(f"graph_{name}_edges", lambda s, d, name=name: graph(s, d, name).edges)
+add("graph_geo_edges", lambda s, d: graph(s, d, "geo").edges, f"with {S.trade_sql()}\nselect src, dst from arcs where src < dst and sl in (1, 2, 3, 4) and dl in (1, 2, 3, 4)")
+add("graph_page_links_edges", lambda s, d: graph(s, d, "page_links").edges, """with h as materialized (select distinct page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) as href from pages),
+t as materialized (select href, 1000000000000 + row_number() over (order by href) as dst from (select distinct href from h))
+select page_id as src, dst from h join t using (href)""")
+add("graph_similar_vectors_edges", lambda s, d: graph(s, d, "similar_vectors").edges, """with x as materialized (select vec_id, cast(embedding as double[]) as e from embeddings)
+select a.vec_id as src, b.vec_id as dst from x a join x b on a.vec_id < b.vec_id where list_cosine_similarity(a.e, b.e) >= 0.25""")
 add("graph_faults", lambda s, d: graph(s, d, "part_thin").faults(), "select * from (values ('loop', 0), ('parallel', 0), ('dangling', 0), ('double_vertex', 0)) t(kind, n)")
-add("graph_induced", lambda s, d: (lambda g: g.induced(g.vertices.filter("label < 3").select("vid")).edges)(graph(s, d, "part_thin")), f"with {THIN}\nselect src, dst from e where exists (select 1 from v where vid = src and label < 3) and exists (select 1 from v where vid = dst and label < 3)")
-_PAIRS = f"with {THIN},\np as (select x.label as src_label, y.label as dst_label from arcs a join v x on x.vid = a.src join v y on y.vid = a.dst)\n"
+add("graph_induced", lambda s, d: (lambda g: g.induced(g.vertices.filter("label < 3").select("vid")).edges)(graph(s, d, "part_thin")), f"with {THIN}\nselect src, dst from arcs where src < dst and sl < 3 and dl < 3")
+_PAIRS = f"with {THIN},\np as (select sl as src_label, dl as dst_label from arcs)\n"
 add("label_pairs", lambda s, d: graph(s, d, "part_thin").label_pairs(), _PAIRS + "select src_label, dst_label, count(*) as n from p group by 1, 2")
 for kind in ("cube", "rollup"):
     add(f"label_pair_{kind}", lambda s, d, kind=kind: getattr(graph(s, d, "part_thin").arcs, kind)("src_label", "dst_label").agg(F.count("*").alias("n")), _PAIRS + f"select src_label, dst_label, count(*) as n from p group by {kind}(src_label, dst_label)")
@@ -52,9 +56,10 @@ select vid, min(here) as component from reach group by vid""")
 for t, key in {"part": "p_partkey", "orders": "o_orderkey", "events": "event_id"}.items():
     add(f"scan_{t}", lambda s, d, t=t, key=key: table(s, d, t).agg(F.count("*").alias("n"), F.sum(key).alias("total")), f"select count(*) as n, cast(sum({key}) as bigint) as total from {t}")
 add("project_labels", lambda s, d: table(s, d, "part").select("p_partkey", X.label_of("p_brand").alias("brand"), F.when(F.col("p_size") < 10, "small").when(F.col("p_size") < 30, "middle").otherwise("large").alias("size")), "select p_partkey, cast(regexp_extract(p_brand, '(\\d+)$', 1) as integer) as brand, case when p_size < 10 then 'small' when p_size < 30 then 'middle' else 'large' end as size from part")
-add("filter_vertex_predicate", lambda s, d: M.match(LabelledGraph(graph(s, d, "part_thin").vertices.join(table(s, d, "part").filter(F.col("p_size").between(5, 35) & F.col("p_brand").like("Brand#1%")).select(F.col("p_partkey").alias("vid")), "vid", "left_semi"), graph(s, d, "part_thin").edges), CATALOGUE["edge"], method="edge_join"), f"with {THIN}, k as (select p_partkey from part where p_size between 5 and 35 and p_brand like 'Brand#1%')\nselect a.src as m0, a.dst as m1 from arcs a join v x on x.vid = a.src and x.label = 0 join v y on y.vid = a.dst and y.label = 1 where a.src in (select p_partkey from k) and a.dst in (select p_partkey from k)")
-add("match_theta_size", lambda s, d: (lambda p: M.match(graph(s, d, "part_thin"), CATALOGUE["wedge"], method="vertex_extend").join(p.select(F.col("p_partkey").alias("m0"), F.col("p_size").alias("a")), "m0").join(p.select(F.col("p_partkey").alias("m2"), F.col("p_size").alias("b")), "m2").filter("a < b").select("m0", "m1", "m2"))(table(s, d, "part")), S.match_sql(THIN, CATALOGUE["wedge"], where=" and (select p_size from part where p_partkey = v0.vid) < (select p_size from part where p_partkey = v2.vid)"))
-_A, _B = S.match_sql(THIN, CATALOGUE["triangle"], "v0.vid as a, v1.vid as b"), S.match_sql(THIN, CATALOGUE["edge"], "v0.vid as a, v1.vid as b")
+add("filter_vertex_predicate", lambda s, d: M.match(LabelledGraph(graph(s, d, "part_thin").vertices.join(table(s, d, "part").filter(F.col("p_size").between(5, 35) & F.col("p_brand").like("Brand#1%")).select(F.col("p_partkey").alias("vid")), "vid", "left_semi"), graph(s, d, "part_thin").edges), CATALOGUE["edge"], method="edge_join"), f"with {THIN}, k as (select p_partkey from part where p_size between 5 and 35 and p_brand like 'Brand#1%')\nselect a.src as m0, a.dst as m1 from arcs a where a.sl = 0 and a.dl = 1 and a.src in (select p_partkey from k) and a.dst in (select p_partkey from k)")
+add("match_theta_size", lambda s, d: (lambda p: M.match(graph(s, d, "part_thin"), CATALOGUE["wedge"], method="vertex_extend").join(p.select(F.col("p_partkey").alias("m0"), F.col("p_size").alias("a")), "m0").join(p.select(F.col("p_partkey").alias("m2"), F.col("p_size").alias("b")), "m2").filter("a < b").select("m0", "m1", "m2"))(table(s, d, "part")), S.match_sql(THIN, CATALOGUE["wedge"], "m0, m1, m2", more=" join part x on x.p_partkey = m0 join part y on y.p_partkey = m2", where="x.p_size < y.p_size"))
+_BOTH = f"with {THIN},\n{S.match_ctes(CATALOGUE['triangle'], 'three')},\n{S.match_ctes(CATALOGUE['edge'], 'two')}\n"
+_A, _B = "select m0 as a, m1 as b from three", "select m0 as a, m1 as b from two"
 
 
 def _sides(s, d):
@@ -65,14 +70,14 @@ def _sides(s, d):
 
 for op, (f, word) in {"union": (lambda x, y: x.union(y).distinct(), "union"), "union_all": (lambda x, y: x.unionAll(y), "union all"), "intersect": (lambda x, y: x.intersect(y), "intersect"), "intersect_all": (lambda x, y: x.intersectAll(y), "intersect all"), "except": (lambda x, y: y.subtract(x), "except"), "except_all": (lambda x, y: y.exceptAll(x), "except all")}.items():
     first, second = (_B, _A) if "except" in op else (_A, _B)
-    add(f"setop_{op}", lambda s, d, f=f: f(*_sides(s, d)), f"(select * from ({first})) {word} (select * from ({second}))")
+    add(f"setop_{op}", lambda s, d, f=f: f(*_sides(s, d)), f"{_BOTH}{first} {word} {second}")
 add("topk_degrees", lambda s, d: graph(s, d, "part_dense").degrees().orderBy(F.desc("degree"), "vid").limit(20), f"with {DENSE}\nselect src as vid, count(*) as degree from arcs group by 1 order by 2 desc, 1 limit 20")
-add("first_k_count", lambda s, d: M.match(graph(s, d, "part_dense"), CATALOGUE["triangle"], method="vertex_extend", limit=10).agg(F.count("*").alias("n")), f"select least(10, (select * from ({S.count_sql(DENSE, CATALOGUE['triangle'])}))) as n")
+add("first_k_count", lambda s, d: M.match(graph(s, d, "part_dense"), CATALOGUE["triangle"], method="vertex_extend", limit=10).agg(F.count("*").alias("n")), S.match_sql(DENSE, CATALOGUE["triangle"], "least(10, count(*)) as n"))
 add("sample_mod", lambda s, d: table(s, d, "part").filter("p_partkey % 60 < 3").select("p_partkey"), "select p_partkey from part where p_partkey % 60 < 3")
 
 # joins
 add("join_interval_events", lambda s, d: X.interval_join(table(s, d, "events").select("event_id", "user_id", "ts"), 600), "select a.event_id as first_id, b.event_id as second_id from events a join events b on a.user_id = b.user_id and b.ts > a.ts and b.ts <= a.ts + interval 600 seconds")
-add("asof_events", lambda s, d: X.asof_join(table(s, d, "events")), "select a.event_id, (select b.event_id from events b where b.user_id = a.user_id and b.event_type = 'click' and b.ts < a.ts order by b.ts desc, b.event_id desc limit 1) as last_click from events a where a.event_type = 'purchase'")
+add("asof_events", lambda s, d: X.asof_join(table(s, d, "events")), "select a.event_id, max_by(b.event_id, (b.ts, b.event_id)) as last_click from events a left join events b on b.user_id = a.user_id and b.event_type = 'click' and b.ts < a.ts where a.event_type = 'purchase' group by 1")
 add("lateral_topk", lambda s, d: s.sql("select v.vid, t.dst, t.r from {v} v, lateral (select dst, rank() over (order by dst) as r from {a} a where a.src = v.vid order by dst limit 2) t where v.label = 0", v=graph(s, d, "part_thin").vertices, a=graph(s, d, "part_thin").arcs.select("src", "dst")), f"with {THIN}\nselect vid, dst, r from (select v.vid, a.dst, row_number() over (partition by a.src order by a.dst) as r from arcs a join v on v.vid = a.src where v.label = 0) where r <= 2")
 add("join_salted", lambda s, d: X.salted_degree_join(graph(s, d, "trade", labels="kind"), 8), f"with {S.trade_sql()},\ng as (select src, count(*) as n from arcs group by 1)\nselect a.dst as vid, max(g.n) as most from arcs a join g on g.src = a.src group by 1")
 
@@ -81,14 +86,14 @@ add("rank_degrees", lambda s, d: (lambda w: graph(s, d, "part_thin").degrees().j
 add("degree_percentiles", lambda s, d: graph(s, d, "part_dense").degrees().agg(*(F.expr(f"percentile(degree, {p})").alias(f"p{int(100 * p)}") for p in (0.5, 0.9, 0.99)), F.stddev_samp("degree").alias("sd")).select("p50", "p90", "p99", F.round("sd", 6).alias("sd")), f"with {DENSE},\ng as (select v.vid, count(a.src) as n from v left join arcs a on a.src = v.vid group by 1)\nselect quantile_cont(n, 0.5) as p50, quantile_cont(n, 0.9) as p90, quantile_cont(n, 0.99) as p99, round(stddev_samp(n), 6) as sd from g")
 add("user_gaps", lambda s, d: (lambda w: table(s, d, "events").select("event_id", F.timestamp_diff("SECOND", F.lag("ts").over(w), "ts").alias("gap"), F.sum("value").over(w.rowsBetween(-2, 0)).alias("v3")).select("event_id", "gap", F.round("v3", 4).alias("v3")))(Window.partitionBy("user_id").orderBy("ts", "event_id")), "select event_id, cast(floor((epoch_us(ts) - epoch_us(lag(ts) over w)) / 1000000) as bigint) as gap, round(sum(value) over (partition by user_id order by ts, event_id rows between 2 preceding and current row), 4) as v3 from events window w as (partition by user_id order by ts, event_id)")
 add("distinct_parts", lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("n")), "select l_returnflag, count(distinct l_partkey) as n from lineitem group by 1")
-add("distinct_parts_sketch", lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("n")))
+add("distinct_parts_sketch", lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg((F.abs(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")) / F.countDistinct("l_partkey") - 1) < 0.05).alias("near")), "select distinct l_returnflag, true as near from lineitem")
 
 # functions
 add("fn_arrays", lambda s, d: X.array_facts(graph(s, d, "part_thin")), f"with {THIN},\nn as (select src as vid, list(dst order by dst) as x from arcs group by 1)\nselect vid, len(x) as n, list_contains(x, 1) as has_one, x[1] as first, list_sum(x) as total, len(list_filter(x, lambda i: i % 2 = 0)) as even from n")
 add("fn_json_props", lambda s, d: table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").alias("k")), "select event_id, json_extract_string(props, '$.k') as k from events")
 add("fn_strings", lambda s, d: table(s, d, "pages").select("page_id", F.lower(F.regexp_extract("url", r"^https?://([^/]+)", 1)).alias("host"), F.length("url").alias("n")), "select page_id, lower(regexp_extract(url, '^https?://([^/]+)', 1)) as host, length(url) as n from pages")
 add("fn_dates", lambda s, d: table(s, d, "orders").groupBy(F.date_trunc("month", "o_orderdate").cast("date").alias("month")).agg(F.count("*").alias("n")), "select cast(date_trunc('month', o_orderdate) as date) as month, count(*) as n from orders group by 1")
-add("fn_nlf_maps", lambda s, d: X.label_histograms(graph(s, d, "part_thin"), {1: 1, 2: 2}), f"with {THIN}\nselect vid from v where (select count(*) from arcs a join v w on w.vid = a.dst and w.label = 1 where a.src = v.vid) >= 1 and (select count(*) from arcs a join v w on w.vid = a.dst and w.label = 2 where a.src = v.vid) >= 2")
+add("fn_nlf_maps", lambda s, d: X.label_histograms(graph(s, d, "part_thin"), {1: 1, 2: 2}), f"with {THIN}\nselect src as vid from arcs group by 1 having count(*) filter (dl = 1) >= 1 and count(*) filter (dl = 2) >= 2")
 add("fn_pattern_udtf", lambda s, d: X.pattern_rows(s, "(a:0)-(b:1),(b)-(c:2),(a)-(c)"), "select * from (values (0, 1, 0, 1), (1, 2, 1, 2), (0, 2, 0, 2)) t(u1, u2, label1, label2)")
 
 # batch twins of the streams

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from motifspark.common import table
+from motifspark.common import ranked, table
 from motifspark.operators.graph import LabelledGraph
 
 #: Ids of graphs with several kinds of vertices: kind * KIND + key.
@@ -151,7 +151,7 @@ def page_links(spark: SparkSession, sf_dir: str) -> LabelledGraph:
     """Pages (label 0) and the distinct targets of their links (label 1; ids follow the pages', in order of the link)."""
     pages = table(spark, sf_dir, "pages").select("page_id", "html")
     links = pages.select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href")).distinct()
-    targets = links.select("href").distinct().withColumn("to", F.lit(KIND) + F.row_number().over(Window.orderBy("href")))
+    targets = ranked(links.select("href").distinct(), "_r", F.asc("href")).select("href", (F.col("_r") + KIND + 1).alias("to"))
     edges = links.join(targets, "href").select(F.col("page_id").alias("src"), F.col("to").alias("dst"))
     return LabelledGraph.of(pages.select(F.col("page_id").alias("vid"), F.lit(0).alias("label")).unionByName(targets.select(F.col("to").alias("vid"), F.lit(1).alias("label"))), edges)
 

@@ -34,7 +34,7 @@ def test_parts_and_symmetries():
 
 
 @pytest.mark.parametrize("name", sorted(CATALOGUE))
-@pytest.mark.parametrize("order", ["cfl_path", "bfs", "connected", "rarest_first"])
+@pytest.mark.parametrize("order", ["core_first", "bfs", "connected", "rarest_first"])
 def test_orders_are_legal(name, order):
     q = CATALOGUE[name]
     for root in range(q.size):
