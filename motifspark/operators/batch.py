@@ -229,10 +229,11 @@ def walk_queries(g: LabelledGraph, size: int, sparse: bool, count: int, tries: i
     return out
 
 
-def contains(g: LabelledGraph, walked: Walked) -> bool:
-    """Whether the method finds the walk's own embedding: index and search with every vertex's candidates cut down to it."""
+def contains(g: LabelledGraph, walked: Walked, more: tuple[QueryGraph, ...] = ()) -> bool:
+    """Whether the method finds the walk's own embedding: index and search with every vertex's candidates cut down to it.
+    more: queries whose arcs are read at the same time."""
     q = walked.query
-    arcs = resident.arcs_of(g, q)
+    arcs = resident.arcs_of(g, q, more=more)
     if arcs is None:
         own = g.induced(g.vertices.filter(F.col("vid").isin(*walked.vertices)).select("vid"))
         arcs = resident.arcs_of(own, q)

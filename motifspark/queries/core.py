@@ -415,7 +415,8 @@ def qset(name: str, size: int, sparse: bool, **options):
     def run(spark, d):
         g = graph(spark, d, name, **options)
         found = walk_queries(g, size, sparse, set_size(d))
-        rows = [(i, size, len(w.query.edges), contains(g, w)) for i, w in found.items()]
+        every = tuple(w.query for w in found.values())
+        rows = [(i, size, len(w.query.edges), contains(g, w, every)) for i, w in found.items()]
         return spark.createDataFrame(rows, "query_id int, vertices int, edges int, contained boolean")
 
     return run
@@ -456,7 +457,7 @@ for name, (on, o) in SETS.items():
         for sparse in (True, False):
             add(f"qset_{size}{'s' if sparse else 'n'}_{name}", qset(on, size, sparse, **o), qset_sql(graph_sql(on, **o), size, sparse))
 for size in (3, 4):
-    for name, (on, o) in {"hprd": ("trade", {"labels": "fine"}), "thin": ("part_thin", {"labels": "size"})}.items():
+    for name, (on, o) in {"synth": ("synthetic", {"n": 10_000, "degree": 8, "labels": 50}), "thin": ("part_thin", {"labels": "size"})}.items():
         add(f"qset_{size}_{name}_counts", qset_counts(on, size, **o), qset_counts_sql(graph_sql(on, **o), size))
 
 _MID = QueryGraph((6001, 5003, 3005), ((0, 1), (0, 2), (1, 2)))
