@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 import numpy as np
 import xxhash
 
@@ -17,12 +19,13 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def word_hashes(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(texts: list[str | None], seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """(64-bit hashes of all texts' words, number of words of each text). Words: runs of anything but ASCII white space."""
     cut = [t.encode("utf-8", "surrogatepass").split() if t else [] for t in texts]  # bytes are split at just these six characters
     n = np.fromiter(map(len, cut), np.int64, len(cut))
     flat = (w for words in cut for w in words)
-    return np.fromiter(map(xxhash.xxh3_64_intdigest, flat), np.uint64, int(n.sum())), n
+    hashed = map(partial(xxhash.xxh3_64_intdigest, seed=seed), flat) if seed else map(xxhash.xxh3_64_intdigest, flat)
+    return np.fromiter(hashed, np.uint64, int(n.sum())), n
 
 
 def shingles(h: np.ndarray, n: np.ndarray, size: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
