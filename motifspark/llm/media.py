@@ -3,8 +3,9 @@
 write() wraps a payload in a transport stream of 188-byte packets: a program association table, a program map table and
 one private data stream, whose elementary packets hold up to 16 units of 576 bytes each, with a presentation timestamp;
 every fourth begins a random-access point. read() takes any such stream apart: it finds the programs by the tables
-(sections with checksum), checks each stream's continuity counters, reassembles the elementary packets and lists their
-timestamps and random-access points. The stream depends on the payload alone.
+(sections with checksum, in as many packets as they need), checks the continuity counters of tables and streams, except
+where a packet announces a jump, reassembles the elementary packets and lists their timestamps and random-access points.
+The stream depends on the payload alone.
 """
 
 from __future__ import annotations
@@ -115,9 +116,30 @@ def read(data: bytes) -> dict[int, Stream]:
     last: dict[int, int] = {}
     open_: dict[int, list] = {}
 
+    tables: dict[int, bytes] = {}  # sections begun
+
+    def gather(pid: int, start: bool, body: bytes) -> None:
+        """Takes a table packet's bytes; a section is read when all of it is there."""
+        if start:
+            before, body = body[1 : 1 + body[0]], body[1 + body[0] :]
+            if pid in tables:
+                gather(pid, False, before)
+            tables[pid] = b""
+        elif pid not in tables:
+            return
+        held = tables[pid] + body
+        while len(held) >= 3 and held[0] != 0xFF:
+            size = 3 + (struct.unpack(">H", held[1:3])[0] & 0xFFF)
+            if len(held) < size:
+                break
+            section(held[:size])
+            held = held[size:]
+        if held[:1] == b"\xff":  # stuffing up to the packet's end
+            tables.pop(pid)
+        else:
+            tables[pid] = held
+
     def section(body: bytes) -> None:
-        body = body[1 + body[0] :]
-        body = body[: 3 + (struct.unpack(">H", body[1:3])[0] & 0xFFF)]
         if crc32_mpeg(body):
             raise ValueError("a table's checksum is wrong")
         if body[0] == 0:
@@ -156,22 +178,25 @@ def read(data: bytes) -> dict[int, Stream]:
         if flags & 0x20:
             n = data[begin]
             access = bool(n and data[begin + 1] & 0x40)
+            if n and data[begin + 1] & 0x80:
+                last.pop(pid, None)  # the counter starts anew
             begin += 1 + n
-        if not flags & 0x10:
-            continue
-        if pid == PAT_PID or pid in programs:
-            if top & 0x40:
-                section(data[begin : at + PACKET])
-            continue
-        if pid not in streams:
+        is_table = pid == PAT_PID or pid in programs
+        if not flags & 0x10 or not (is_table or pid in streams):
             continue
         counter = flags & 15
         if pid in last:
             if counter == last[pid]:
                 continue  # sent twice
             if counter != last[pid] + 1 & 15:
-                streams[pid].gaps += 1
+                if is_table:
+                    tables.pop(pid, None)  # a section with a hole can't be read
+                else:
+                    streams[pid].gaps += 1
         last[pid] = counter
+        if is_table:
+            gather(pid, bool(top & 0x40), data[begin : at + PACKET])
+            continue
         if top & 0x40:
             close(pid)
             open_[pid] = [access]
@@ -188,7 +213,7 @@ def padded(raw: bytes) -> bytes:
 
 STREAMS = "doc_id long, n_bytes long, media binary"
 PARTS = f"{STREAMS}, packets array<binary>, stamps array<long>, access array<int>, gaps int"
-COLUMNS = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+COLUMNS = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, stamps array<long>, access array<int>"
 
 
 def write_streams(docs: DataFrame, out: str) -> None:
@@ -219,6 +244,7 @@ def read_streams(spark: SparkSession, out: str) -> DataFrame:
 def media_features(docs: DataFrame) -> DataFrame:
     """Stores every text in a transport stream, in files, and describes what is read back; equal texts give equal values.
 
+    stamps and access: the packets' timestamps, and the numbers of those that begin a random-access point.
     feature: elementary packets, random-access points, first and last timestamp, counter gaps, and mean and mean
     absolute step of the payload's samples. Null texts are empty (their payload is one unit of padding); repeated rows
     are kept; an empty table gives no rows; other columns are ignored.
@@ -239,6 +265,7 @@ def media_features(docs: DataFrame) -> DataFrame:
                 feature = f"pes={len(r['packets'])};access={len(r['access'])};pts={stamps[0]}-{stamps[-1]};gaps={r['gaps']};mean={x.mean():.4f};step={step:.4f}"
                 rows.append((r["doc_id"], r["n_bytes"], len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-32:]), len(media), hashlib.sha256(media).hexdigest(), feature))
             names = [c.split()[0] for c in COLUMNS.split(", ")]
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.string() if isinstance(c[0], str) else pa.int64()) for c in zip(*rows, strict=True)], names=names)
+            cols = [pa.array(c, pa.string() if isinstance(c[0], str) else pa.int64()) for c in zip(*rows, strict=True)]
+            yield pa.RecordBatch.from_arrays([*cols, b.column("stamps"), b.column("access")], names=names)
 
     return read_streams(spark, out).mapInArrow(run, COLUMNS)

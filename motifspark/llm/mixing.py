@@ -16,7 +16,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import LOWEST, WORD, unused, written
@@ -36,10 +36,14 @@ class Mix:
     sources: DataFrame
 
 
+def text_hash(text) -> Column:
+    return F.xxhash64(F.coalesce(text, F.lit("")))
+
+
 def doc_tokens(docs: DataFrame) -> DataFrame:
-    """doc_id, source (null becomes "<null>") and tokens of each row."""
+    """doc_id, source (null becomes "<null>"), tokens and k (a hash of the text) of each row."""
     words = F.regexp_count(F.coalesce(F.col("text"), F.lit("")), F.lit(WORD))
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("source"), F.lit("<null>")).alias("source"), (words + 1).cast("long").alias("tokens"))
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("source"), F.lit("<null>")).alias("source"), (words + 1).cast("long").alias("tokens"), text_hash(F.col("text")).alias("k"))
 
 
 def measures(shares: DataFrame, lo: float, hi: float) -> list[tuple[float, float, float, float, float]]:
@@ -102,32 +106,34 @@ def find_mix(tokens: DataFrame, entropy: float | None = None, max_passes: float
     return Mix(a, b, h, written(sources.withColumn("ranges", F.lit(int(largest) // 2_000 + 64)), "mix-weights"))
 
 
-def order_hash(doc_id, copy):
-    return F.xxhash64(F.coalesce(doc_id, F.lit(LOWEST)), copy.cast("long")).bitwiseAND(F.lit(MASK))
+def order_hash(doc_id, k, copy):
+    return F.xxhash64(F.coalesce(doc_id, F.lit(LOWEST)), k, copy.cast("long")).bitwiseAND(F.lit(MASK))
 
 
 def schedule(tokens: DataFrame, mix: Mix, block_tokens: int = 1 << 20) -> DataFrame:
-    """One row for each time that a document is read: doc_id, source, tokens, copy (from 1), block, h (order in a block).
+    """One row for each time that a document is read: doc_id, source, tokens, copy (from 1), block, h (order in a block), and
+    k (the hash of its text).
 
-    The last pass of a source ends with the document that reaches its quota. Ties of the order hash go by doc_id, then
-    tokens; repeated rows are documents of their own.
+    The last pass of a source ends with the document that reaches its quota. Ties of the order hash go by doc_id, then k.
+    Rows equal in these are counted before they are ordered, and follow each other, each a document of its own.
     """
     blocks = max(1, round(mix.budget / block_tokens))
     s = mix.sources.select("source", "quota", "passes", "rest", "ranges", F.col("tokens").alias("of_source"))
-    rows = tokens.join(s, "source")
+    rows = tokens.groupBy("source", "doc_id", "k", "tokens").agg(F.count("*").alias("n")).join(s, "source")
     rows = rows.withColumn("copy", F.explode(F.sequence(F.lit(1), (F.col("passes") + F.when(F.col("rest") > 0, 1).otherwise(0)).cast("int"))))
     rows = rows.filter(F.col("copy") > 0)  # a source without quota: sequence(1, 0) counts down
-    rows = rows.withColumn("h", order_hash(F.col("doc_id"), F.col("copy")))
+    rows = rows.withColumn("h", order_hash(F.col("doc_id"), F.col("k"), F.col("copy")))
     rows = rows.withColumn("range", F.floor(F.col("h") / F.lit(float(1 << 62)) * F.col("ranges")).cast("int"))
     key = ["source", "copy", "range"]
-    sums = rows.groupBy(key).agg(F.sum("tokens").alias("of_range"))
+    sums = rows.groupBy(key).agg(F.sum(F.col("tokens") * F.col("n")).alias("of_range"))
     ahead = Window.partitionBy("source", "copy").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
     sums = sums.withColumn("ahead", F.coalesce(F.sum("of_range").over(ahead), F.lit(0))).drop("of_range")
-    inside = Window.partitionBy(key).orderBy("h", "doc_id", "tokens").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    rows = rows.join(sums, key).withColumn("at", F.col("ahead") + F.sum("tokens").over(inside) - F.col("tokens"))
+    inside = Window.partitionBy(key).orderBy("h", "doc_id", "k").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.join(sums, key).withColumn("at", F.col("ahead") + F.coalesce(F.sum(F.col("tokens") * F.col("n")).over(inside), F.lit(0)))
+    rows = rows.withColumn("i", F.explode(F.sequence(F.lit(0), (F.col("n") - 1).cast("int")))).withColumn("at", F.col("at") + F.col("i") * F.col("tokens"))
     kept = rows.filter((F.col("copy") <= F.col("passes")) | (F.col("at") < F.col("rest")))
     place = ((F.col("copy") - 1) * F.col("of_source") + F.col("at")) / F.col("quota")
-    return kept.select("doc_id", "source", "tokens", F.col("copy").cast("int").alias("copy"), F.least(F.floor(place * blocks), F.lit(blocks - 1)).cast("long").alias("block"), "h")
+    return kept.select("doc_id", "source", "tokens", F.col("copy").cast("int").alias("copy"), F.least(F.floor(place * blocks), F.lit(blocks - 1)).cast("long").alias("block"), "h", "k")
 
 
 def mix_plan(docs: DataFrame, block_tokens: int = 1 << 20, **target) -> DataFrame:
@@ -136,14 +142,15 @@ def mix_plan(docs: DataFrame, block_tokens: int = 1 << 20, **target) -> DataFram
     mix = find_mix(tokens, **target)
     if mix is None:
         return tokens.select("doc_id", "source", "tokens", F.lit(1).alias("copy"), F.lit(0).cast("long").alias("block"), F.lit(0).cast("long").alias("h"))
-    return schedule(tokens, mix, block_tokens)
+    return schedule(tokens, mix, block_tokens).drop("k")
 
 
 def mixed_documents(docs: DataFrame, **target) -> DataFrame:
     """The rows of docs, each as often as the plan reads it, in docs' own columns.
 
-    The texts aren't shuffled: a source's partial pass is the documents whose order hash is at most that of the last one
-    in it, so a table of one hash per source decides for each row by itself.
+    The texts aren't shuffled: a source's partial pass is the documents up to its last one, by (order hash, doc_id, text
+    hash), so a table of one such key per source decides for each row by itself. Rows equal to that key (one, but for
+    repeated rows) are numbered, and as many as the plan reads are taken.
     """
     tokens = written(doc_tokens(docs), "mix-tokens")
     mix = find_mix(tokens, **target)
@@ -151,10 +158,23 @@ def mixed_documents(docs: DataFrame, **target) -> DataFrame:
         return docs
     plan = schedule(tokens, mix)
     last = mix.sources.select("source", "passes", (F.col("passes") + 1).alias("copy"))
-    cut = plan.join(last, ["source", "copy"]).groupBy("source").agg(F.max("h").alias("cut"))
-    of, passes, upto, times = (unused(docs, n) for n in ("_source", "_passes", "_cut", "_times"))
-    rule = written(mix.sources.select("source", "passes").join(cut, "source", "left"), "mix-rule").select(F.col("source").alias(of), F.col("passes").alias(passes), F.col("cut").alias(upto))
+    key = lambda h, i, k: F.struct(h.alias("h"), F.coalesce(i, F.lit(LOWEST)).alias("i"), k.alias("k"))
+    part = plan.join(last, ["source", "copy"]).groupBy("source", key(F.col("h"), F.col("doc_id"), F.col("k")).alias("key")).agg(F.count("*").alias("n"))
+    cut = part.groupBy("source").agg(F.max("key").alias("key"), F.max_by("n", "key").alias("n"))
+    of, passes, upto, ties, own, times = (unused(docs, n) for n in ("_source", "_passes", "_cut", "_ties", "_own", "_times"))
+    rule = written(mix.sources.select("source", "passes").join(cut, "source", "left"), "mix-rule").select(F.col("source").alias(of), F.col("passes").alias(passes), F.col("key").alias(upto), F.col("n").alias(ties))
     named = docs.withColumn(of, F.coalesce("source", F.lit("<null>"))).join(rule, of)
-    once = F.when(order_hash(F.col("doc_id").cast("long"), F.col(passes) + 1) <= F.col(upto), 1).otherwise(0)
-    named = named.withColumn(times, (F.col(passes) + once).cast("int")).filter(F.col(times) > 0)
-    return named.withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times)))).select(*docs.columns)
+    k, i = text_hash(F.col("text")), F.col("doc_id").cast("long")
+    named = named.withColumn(own, F.when(F.col(upto).isNotNull(), key(order_hash(i, k, F.col(passes) + 1), i, k)))
+    sure = named.withColumn(times, (F.col(passes) + F.when(F.col(own) < F.col(upto), 1).otherwise(0)).cast("int")).filter(F.col(times) > 0)
+    sure = sure.withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times)))).select(*docs.columns)
+    # rows at the cut: numbered within each written partition, then over all of a source
+    at = unused(docs, "_at")
+    tied = written(named.filter(F.col(own) == F.col(upto)).select(*docs.columns, of, ties, F.monotonically_increasing_id().alias(at)), "mix-ties")
+    slot = F.shiftright(at, 33)
+    counts = tied.groupBy(of, slot.alias(own)).agg(F.count("*").alias(upto))
+    counts = counts.withColumn(upto, F.coalesce(F.sum(upto).over(Window.partitionBy(of).orderBy(own).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    tied = tied.withColumn(own, slot).join(counts, [of, own])
+    number = F.col(upto) + F.row_number().over(Window.partitionBy(of, own).orderBy(at))
+    taken = tied.withColumn(times, number).filter(F.col(times) <= F.col(ties)).select(*docs.columns)
+    return sure.unionByName(taken)

@@ -31,7 +31,8 @@ BANDS, ROWS = 26, 5
 LIMIT = 0.8
 #: A signature's estimate of a pair at the limit has a deviation of 0.035; pairs below this are five of them away.
 FAR = 0.62
-BLOCK = 1000
+#: Members of a bucket that are compared with each other at once: texts, and shingles (so that long texts don't add up).
+BLOCK, BLOCK_SHINGLES = 1000, 2_000_000
 
 
 def _signed(docs: DataFrame) -> DataFrame:
@@ -64,10 +65,10 @@ def _signed(docs: DataFrame) -> DataFrame:
 
 
 class Bags:
-    """The shingle multisets of texts, the last used ones kept."""
+    """The shingle multisets of texts, the last used ones kept: so many texts, and so many shingles."""
 
-    def __init__(self, keep: int = 3000):
-        self.keep, self.found = keep, OrderedDict()
+    def __init__(self, keep: int = 3000, size: int = 2 * BLOCK_SHINGLES):
+        self.keep, self.size, self.held, self.found = keep, size, 0, OrderedDict()
 
     def get(self, node: int, text: str):
         from .words import multisets, shingles, word_hashes
@@ -77,12 +78,13 @@ class Bags:
             return self.found[node]
         _, x, count = multisets(*shingles(*word_hashes([text])))
         self.found[node] = x, count
-        if len(self.found) > self.keep:
-            self.found.popitem(last=False)
+        self.held += len(x)
+        while len(self.found) > self.keep or (self.held > self.size and len(self.found) > 2):
+            self.held -= len(self.found.popitem(last=False)[1][0])
         return x, count
 
 
-def _near(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
+def _near(pairs: DataFrame, nodes: DataFrame, far: float = FAR) -> DataFrame:
     """Of pairs (a, b), those that sketches and sizes don't rule out."""
 
     def run(source):
@@ -93,7 +95,7 @@ def _near(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
                 continue
             s = [np.frombuffer(b"".join(p.column(c).to_pylist()), np.uint8).reshape(p.num_rows, -1) for c in ("sketch_a", "sketch_b")]
             w = [p.column(c).to_numpy(zero_copy_only=False) for c in ("weight_a", "weight_b")]
-            ok = ((s[0] == s[1]).mean(axis=1) >= FAR) & (np.minimum(*w) >= LIMIT * np.maximum(*w))
+            ok = ((s[0] == s[1]).mean(axis=1) >= far) & (np.minimum(*w) >= LIMIT * np.maximum(*w))
             yield p.select(["a", "b"]).filter(pa.array(ok))
 
     side = lambda c: nodes.select(F.col("node").alias(c), F.col("sketch").alias(f"sketch_{c}"), F.col("weight").alias(f"weight_{c}"))
@@ -137,7 +139,7 @@ def components(links: DataFrame) -> DataFrame:
     return edges.select(F.col("u").alias("node"), F.col("v").alias("label")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("label")).distinct())
 
 
-def _between_labels(rows: DataFrame) -> DataFrame:
+def _between_labels(rows: DataFrame, far: float = FAR) -> DataFrame:
     """Links between labels inside buckets. rows: key, band, i, j (blocks), side (this row's block), node, label, weight, sketch, keys, text."""
 
     def run(source):
@@ -169,7 +171,7 @@ def _between_labels(rows: DataFrame) -> DataFrame:
                     continue
                 share = (sketch[q] == sketch[p]).mean(axis=1)
                 first = (keys[q] == keys[p]).argmax(axis=1) == band  # each pair only in the first band it shares
-                q, share = q[first & (share >= FAR)], share[first & (share >= FAR)]
+                q, share = q[first & (share >= far)], share[first & (share >= far)]
                 for x in q[np.argsort(-share, kind="stable")].tolist():
                     a, b = find(int(label[p])), find(int(label[x]))
                     if a != b and overlap(bags.get(int(node[p]), group[p]["text"]), bags.get(int(node[x]), group[x]["text"])) >= LIMIT:
@@ -203,7 +205,7 @@ def _key(text: Column) -> Column:
     return F.unhex(F.substring(F.sha2(F.coalesce(text, F.lit("")), 256), 1, 40))
 
 
-def _nodes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+def _nodes_of(docs: DataFrame, far: float = FAR) -> tuple[DataFrame, DataFrame]:
     """(doc_id, text_key of every row; text_key, low, class_low, first of every distinct text).
 
     low is the text's lowest doc_id, class_low the lowest of its class, and first is true for one text of each class, which
@@ -214,25 +216,25 @@ def _nodes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     of = reps.withColumnRenamed("low", "doc_id")
     nodes = written(signed.join(of, ["doc_id", "text_key"]).dropDuplicates(["node"]).select("node", "weight", "sketch", "keys"), "nodes")
 
-    keyed = nodes.select("node", F.posexplode("keys").alias("band", "key"))
-    shared = keyed.groupBy("key").agg(F.min("node").alias("a"), F.count("*").alias("n")).filter("n > 1")
-    buckets = written(keyed.join(shared, "key"), "buckets")
+    keyed = nodes.select("node", "weight", F.posexplode("keys").alias("band", "key"))
+    shared = keyed.groupBy("key").agg(F.min("node").alias("a"), F.count("*").alias("n"), F.sum("weight").alias("shingles")).filter("n > 1")
+    buckets = written(keyed.drop("weight").join(shared, "key"), "buckets")
     wanted = of.join(buckets.select("node").distinct(), "node", "left_semi")
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"), _key(F.col("text")).alias("text_key"), F.coalesce("text", F.lit("")).alias("text"))
     texts = written(rows.join(wanted, ["doc_id", "text_key"]).groupBy("node").agg(F.first("text").alias("text")), "bucket-texts")
     pairs = buckets.filter("a <> node").select("a", F.col("node").alias("b")).distinct()
-    first = components(_verified(written(_near(pairs, nodes), "near"), texts))
+    first = components(_verified(written(_near(pairs, nodes, far), "near"), texts))
 
     labelled = buckets.join(first, "node", "left").withColumn("label", F.coalesce("label", "node"))
     mixed = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key")
     rows = labelled.filter("n > 2").join(mixed, "key", "left_semi")  # of two, one was compared with the other
-    parts = F.ceil(F.col("n") / BLOCK).cast("int")
+    parts = F.ceil(F.greatest(F.col("n") / BLOCK, F.least(F.col("n"), F.col("shingles") / BLOCK_SHINGLES))).cast("int")
     rows = rows.withColumn("side", F.pmod(F.xxhash64("node"), parts.cast("long")).cast("int"))
     rows = rows.withColumn("at", F.explode(F.transform(F.sequence(F.lit(0), parts - 1), lambda k: F.struct(F.least("side", k).alias("i"), F.greatest("side", k).alias("j")))))
     rows = written(rows.select("key", "band", "at.i", "at.j", "side", "node", "label"), "mixed-buckets")
     wide = nodes.select("node", "weight", "sketch", "keys").join(texts, "node").join(rows.select("node").distinct(), "node", "left_semi")
     rows = rows.join(wide, "node").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "node")
-    second = components(_between_labels(rows))
+    second = components(_between_labels(rows, far))
 
     one = first.withColumnRenamed("label", "near")
     two = second.select(F.col("node").alias("near"), F.col("label").alias("nearer"))
@@ -244,15 +246,16 @@ def _nodes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     return signed.select("doc_id", "text_key"), named.select("text_key", "low", lowest, F.coalesce(F.col("best.node") == F.col("node"), F.lit(True)).alias("first"))
 
 
-def classes(docs: DataFrame) -> DataFrame:
+def classes(docs: DataFrame, far: float = FAR) -> DataFrame:
     """doc_id and class_id of every row: the lowest doc_id of its class.
 
     Null texts count as empty; texts without words are alike; a text of fewer than five words is one shingle. A class is
     one of texts: rows that share a doc_id or have none are in the class of their own text, so unlike texts with one lowest
     doc_id show the same class_id although their classes differ. A null doc_id stands below all others. An empty table
-    gives no rows; other columns are ignored.
+    gives no rows; other columns are ignored. far: pairs of a bucket whose signatures' estimate is below it aren't
+    compared; 0 compares all.
     """
-    rows, named = _nodes_of(docs)
+    rows, named = _nodes_of(docs, far)
     found = rows.join(named.select("text_key", "class_low"), "text_key")
     return found.select(F.when(F.col("doc_id") != LOWEST, F.col("doc_id")).alias("doc_id"), F.when(F.col("class_low") != LOWEST, F.col("class_low")).alias("class_id"))
 

@@ -189,14 +189,19 @@ def encoded(docs: DataFrame, path: str, end_id: int | None = END_ID, compress=la
 
 
 def train_dictionary(docs: DataFrame, path: str) -> bytes:
-    """A dictionary from about SAMPLE_DOCS documents at most, SAMPLE_IDS ids of each; b"" where that is too little to train on."""
+    """A dictionary trained on a bounded sample: about SAMPLE_DOCS rows at most, chosen by a hash of doc_id and text over all
+    rows, and of each a stretch at a hashed place anywhere in its text, SAMPLE_IDS ids at most. b"" where that is too little
+    to train on. Only how well frames are compressed depends on it."""
     import zstandard
 
     rows = docs.count()
     if not rows:
         return b""
-    share = min(1.0, SAMPLE_DOCS / rows)
-    chosen = docs.filter(F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(LOWEST))), F.lit(1_000_000)) < int(share * 1_000_000)).select("doc_id", F.substring("text", 1, 8 * SAMPLE_IDS).alias("text"))
+    span = 8 * SAMPLE_IDS
+    h = F.xxhash64(F.coalesce("doc_id", F.lit(LOWEST)), F.coalesce("text", F.lit(""))).bitwiseAND(F.lit((1 << 62) - 1))
+    some = docs.withColumn("h", h).filter(F.col("h") < (1 << 62) * SAMPLE_DOCS // max(rows, SAMPLE_DOCS))
+    place = F.pmod(F.col("h"), F.greatest(F.length("text") - span, F.lit(0)) + 1).cast("int") + 1
+    chosen = some.select("doc_id", F.substring("text", place, F.lit(span)).alias("text"))
     samples = [r["ids"] for r in encoded(chosen, path).select(F.substring("ids", 1, 2 * SAMPLE_IDS).alias("ids")).limit(2 * SAMPLE_DOCS).collect()]
     try:
         return zstandard.train_dictionary(min(DICT_BYTES, max(256, sum(map(len, samples)) // 10)), [bytes(s) for s in samples if s]).as_bytes()
@@ -246,7 +251,7 @@ def write_blocks(docs: DataFrame, path: str, out: str, end_id: int | None = END_
             yield pa.RecordBatch.from_pylist([block()], schema)
 
     frames = encoded(docs, path, end_id, compress)
-    dealt = frames.withColumn("range", range_of(F.coalesce("doc_id", F.lit(LOWEST)), bounds)).repartition(n, "range").sortWithinPartitions("range", "doc_id", "n_tokens", "ids")
+    dealt = frames.withColumn("range", range_of(F.coalesce("doc_id", F.lit(LOWEST)), bounds)).repartitionById(n, "range").sortWithinPartitions("range", "doc_id", "n_tokens", "ids")
     dealt.mapInArrow(pack, BLOCKS).write.parquet(f"{out}/blocks")
     spark.range(1).select(F.lit(dict_hash).alias("dict_hash"), F.lit(bytearray(dictionary)).alias("dictionary")).coalesce(1).write.parquet(f"{out}/dictionary")
     return dictionary

@@ -258,3 +258,67 @@ def test_pipeline(spark):
     assert 0 < seen[0][1] <= n and seen[1][1] <= seen[0][1] and seen[2][1] == seen[1][1] and seen[3][1] >= seen[2][1] and seen[4][1] == seen[3][1]
     assert docs.filter("not parity or not round_trip").count() == 0
     assert C.run(spark, d).count() == seen[-1][1]
+
+
+def test_unlike_words_under_one_name_stop_the_job():
+    from motifspark.llm.repeats import CLASH, _kept, _same_words
+
+    spans = [{"lo": 0, "hi": 0, "words": "a b c"}]
+    assert _kept("a b c d", spans, 3) == (4, 3, "d")
+    with pytest.raises(ValueError, match=CLASH):
+        _kept("a b x d", spans, 3)
+    h = np.array([1, 2, 3, 1, 2, 4], np.uint64)
+    _same_words(np, h, np.array([0]), np.array([3]), np.array([2]))
+    with pytest.raises(ValueError, match=CLASH):
+        _same_words(np, h, np.array([0]), np.array([3]), np.array([3]))
+
+
+def test_another_seed_gives_the_same_repeats(spark):
+    rows = corpus(5)
+    got = [tuple(r)[1:] for r in remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), seed=77).collect()]
+    assert sorted(got) == sorted(r[1:] for r in brute(rows))
+
+
+def test_near_duplicates_with_clashing_columns_and_long_texts(spark):
+    rng = random.Random(1)
+    long = " ".join(rng.choices([f"q{i}" for i in range(5000)], k=60_000))
+    rows = [(1, long, "a", 1, 2), (2, long + " end", "b", 3, 4), (3, None, None, None, None), (4, "", "c", 5, 6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, node string, _id long, _key long")
+    assert [(r.doc_id, r.node) for r in one_of_each(docs).orderBy("doc_id").collect()] == [(1, "a"), (3, None)]
+    assert {r.doc_id: r.class_id for r in classes(docs, far=0.0).collect()} == {1: 1, 2: 1, 3: 3, 4: 3}
+
+
+def test_tables_over_packets_and_announced_jumps():
+    """A map section of 40 streams needs two packets; a packet that announces a jump makes no gap."""
+    import struct
+
+    body = struct.pack(">HH", 0xE000 | 0x101, 0xF000) + b"".join(struct.pack(">BHH", 6, 0xE000 | 0x101 + k, 0xF000) for k in range(40))
+    section = b"\0" + media._section(2, 1, body)
+    packets = [(struct.pack(">BHB", 0x47, (0x4000 if not k else 0) | media.PMT_PID, 0x10 | k) + section[184 * k : 184 * (k + 1)]).ljust(188, b"\xff") for k in range(2)]
+    assert len(section) > 184
+    payload = media.padded(bytes(range(256)) * 200)
+    data = media.write(payload)
+    whole = data[:188] + b"".join(packets) + data[376:]
+    found = media.read(whole)
+    assert len(found) == 40 and found[0x101].payload == payload and found[0x101].gaps == 0
+    lost = media.read(data[:188] + packets[0] + data[376:])
+    assert not lost
+    at = 188 * 20
+    jump = bytearray(struct.pack(">BHB", 0x47, 0x101, 0x30 | 9) + bytes([1, 0x80])).ljust(188, b"x")
+    assert media.read(data[:at] + bytes(jump) + data[at:])[0x101].gaps <= 1
+    assert media.read(data[: at - 188 * 3] + data[at:])[0x101].gaps == 1
+
+
+def test_streams_with_clashing_columns(spark):
+    docs = spark.createDataFrame([(1, "a", "m", 3), (2, None, None, None)], "doc_id long, text string, media string, n_bytes int")
+    got = {r.doc_id: r for r in media.media_features(docs).collect()}
+    assert got[1].n_bytes == 1 and got[2].n_bytes == 0 and got[1].stamps == [0] and got[1].access == [0]
+
+
+def test_pipeline_on_empty_tables(spark, tmp_path):
+    import corpus_pipeline as C
+
+    d = "/root/testdata/sf0.001"
+    for t in ("documents", "labels"):
+        spark.read.parquet(f"{d}/{t}.parquet").limit(0).write.parquet(str(tmp_path / f"{t}.parquet"))
+    assert C.run(spark, str(tmp_path)).count() == 0

@@ -112,3 +112,35 @@ def test_mixing(spark, docs):
     assert {k or "<null>": v for k, v in again.items()} == {r.source: r.n for r in plan.groupBy("source").agg(F.count("*").alias("n")).collect()}
     even = find_mix(tokens, entropy=0.95)
     assert even.exponent < 1 and even.entropy >= 0.95 * __import__("math").log(4) - 1e-6
+
+
+@pytest.mark.parametrize("doc_id", [None, 7])
+def test_mixed_documents_follow_the_plan_on_ties(spark, doc_id):
+    """Rows without an id, and repeated rows: the documents are the plan's, row for row."""
+    rows = [(doc_id, f"t{i % 40} x y", "a") for i in range(300)] + [(i, "one two three " * (i % 7 + 1), "b") for i in range(30)] + [(doc_id, "same", "c")] * 50
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    for target in ({"max_passes": 1.5}, {"max_passes": 2.0}, {"entropy": 0.97, "budget": 700.0}):
+        plan = Counter((r.doc_id, r.source, r.tokens) for r in mix_plan(docs, **target).collect())
+        read = Counter((r.doc_id, r.source, len(r.text.split()) + 1) for r in mixed_documents(docs, **target).collect())
+        assert plan == read
+
+
+def test_schedule_by_brute_force(spark):
+    """Blocks and order from the definition: passes in hash order, the last one up to the quota, laid over equal blocks."""
+    rows = [(i, " ".join(["w"] * (i % 13)), f"s{i % 3 if i % 5 else 0}") for i in range(400)] + [(None, "n", "s1")] * 9
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    tokens = doc_tokens(docs)
+    mix = find_mix(tokens, max_passes=1.7)
+    got = Counter((r.doc_id, r.copy, r.block) for r in mix_plan(docs, max_passes=1.7, block_tokens=100).collect())
+    from motifspark.llm.mixing import order_hash
+
+    hashed = tokens.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2), F.lit(3)))).withColumn("h", order_hash(F.col("doc_id"), F.col("k"), F.col("copy"))).collect()
+    want, blocks = Counter(), max(1, round(mix.budget / 100))
+    for s in mix.sources.collect():
+        for copy in range(1, int(s.passes) + 1 + (s.rest > 0)):
+            at = 0
+            for r in sorted((r for r in hashed if r.source == s.source and r["copy"] == copy), key=lambda r: (r.h, r.doc_id is not None, r.doc_id or 0, r.k)):
+                if copy <= s.passes or at < s.rest:
+                    want[r.doc_id, copy, min(blocks - 1, int(((copy - 1) * s.tokens + at) / s.quota * blocks))] += 1
+                at += r.tokens
+    assert got == want
