@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -80,3 +83,48 @@ def register_sql(spark: SparkSession, g: LabelledGraph, name: str) -> None:
     g.arcs.createOrReplaceTempView(f"{name}_arcs")
     spark.sql("create or replace temporary function split_limit(total bigint, workers int) returns bigint return greatest(1, total div workers)")
     spark.sql("create or replace temporary function child_load(parent_load bigint, total bigint, below bigint) returns bigint return parent_load div total * below")
+
+
+def common_neighbours(a: Column, b: Column) -> Column:
+    """How many values two ascending lists share, by a scalar Arrow function."""
+    @F.arrow_udf("long")
+    def count(x: pa.Array, y: pa.Array) -> pa.Array:
+        return pa.array([len(np.intersect1d(p.values.to_numpy(), q.values.to_numpy(), assume_unique=True)) for p, q in zip(x, y, strict=True)], pa.int64())
+
+    return count(a, b)
+
+
+def makespan(load: Column, workers: int) -> Column:
+    """The largest worker's load if the group's loads are dealt largest first: a grouped-aggregate function, for evaluation."""
+    from motifspark.operators.assignment import lpt
+
+    @F.pandas_udf("long")
+    def most(x: pd.Series) -> int:
+        loads = dict(enumerate(int(v) for v in x))
+        sums = dict.fromkeys(range(workers), 0)
+        for k, w in lpt(list(loads.items()), workers).items():
+            sums[w] += loads[k]
+        return max(sums.values())
+
+    return most(load)
+
+
+def label_summary(g: LabelledGraph) -> DataFrame:
+    """label, vertices, arcs: a label's vertices and the arcs that leave them, side by side in one Arrow call for each label."""
+    def both(key, v: pa.Table, a: pa.Table) -> pa.Table:
+        return pa.table({"label": pa.array([key[0].as_py()], pa.int32()), "vertices": pa.array([sum(v.column("n").to_pylist())], pa.int64()), "arcs": pa.array([sum(a.column("n").to_pylist())], pa.int64())})
+
+    # counted before they are grouped, so that a call sees a few rows
+    v = g.vertices.groupBy("label").agg(F.count("*").alias("n"))
+    a = g.arcs.groupBy(F.col("src_label").alias("label"), "dst_label").agg(F.count("*").alias("n"))
+    return v.groupBy("label").cogroup(a.groupBy("label")).applyInArrow(both, "label int, vertices long, arcs long")
+
+
+def widest_pair(g: LabelledGraph) -> DataFrame:
+    """label, other, n: the label that most of a label's arcs lead to (ties: the lowest), by a grouped Arrow map."""
+    def top(t: pa.Table) -> pa.Table:
+        n, other = max(zip(t.column("n").to_pylist(), t.column("other").to_pylist(), strict=True), key=lambda x: (x[0], -x[1]))
+        return pa.table({"label": t.column("label").slice(0, 1), "other": pa.array([other], pa.int32()), "n": pa.array([n], pa.int64())})
+
+    rows = g.arcs.groupBy(F.col("src_label").alias("label"), F.col("dst_label").alias("other")).agg(F.count("*").alias("n"))
+    return rows.groupBy("label").applyInArrow(top, "label int, other int, n long")

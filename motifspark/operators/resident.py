@@ -67,15 +67,15 @@ def arcs_of(g: LabelledGraph, q: QueryGraph, most: int = MOST, more: tuple[Query
             kept.clear()
             new = sorted(_pairs_of(q))
         test = F.lit(False)
-        for x, y in new:
-            test |= (F.col("src_label") == x) & (F.col("dst_label") == y)
+        for x in sorted({x for x, _ in new}):
+            test |= (F.col("src_label") == x) & F.col("dst_label").isin([y for z, y in new if z == x])
         rows = g.arcs.filter(test).select("src_label", "dst_label", "src", "dst").toArrow().combine_chunks()
         x, y, a, b = (c.to_numpy() for c in rows.columns)
         order = np.lexsort((b, a, y, x))
         x, y, a, b = x[order], y[order], a[order], b[order]
         cut = np.flatnonzero(np.concatenate([[True], (x[1:] != x[:-1]) | (y[1:] != y[:-1])])) if len(x) else np.zeros(0, int)
         kept.update({p: (np.zeros(0, np.int64),) * 2 for p in new})
-        for lo, hi in zip(cut, [*cut[1:], len(x)], strict=True):
+        for lo, hi in zip(cut, [*cut[1:], len(x)], strict=False):  # without arcs, there is no cut
             kept[int(x[lo]), int(y[lo])] = a[lo:hi], b[lo:hi]
     out = {}
     for a, b in sorted({(min(e), max(e)) for e in q.edges}):

@@ -291,6 +291,7 @@ def assigned(spark, d, how: str, workers: int = 30, p: str = "diamond", g: str =
     return assign_workers(numbered(splitting.split_prefixes(graph(spark, d, g), x.loads, workers).rows()), workers, how)
 
 
+SNAKE, PACKED = "case when (k // 30) % 2 = 0 then k % 30 else 29 - k % 30 end", "least(ahead * 30 // greatest(total, 1), 29)"
 TEXT = "concat_ws('-', m0, m1, m2, m3) as m"
 
 
@@ -314,8 +315,8 @@ def as_text(df):
     return df.select(F.concat_ws("-", F.transform("m", lambda x: x.cast("string"))).alias("m"), F.col("load").cast("long").alias("load"), "worker")
 
 
-add("assign_snake", lambda s, d: as_text(assigned(s, d, "snake")), dealt_sql("case when (k // 30) % 2 = 0 then k % 30 else 29 - k % 30 end"))
-add("assign_prefix_sum", lambda s, d: as_text(assigned(s, d, "prefix_sum")), dealt_sql("least(ahead * 30 // greatest(total, 1), 29)"))
+add("assign_snake", lambda s, d: as_text(assigned(s, d, "snake")), dealt_sql(SNAKE))
+add("assign_prefix_sum", lambda s, d: as_text(assigned(s, d, "prefix_sum")), dealt_sql(PACKED))
 add("assign_lpt", lambda s, d: as_text(assigned(s, d, "lpt")), greedy_sql())
 add("assign_hybrid", lambda s, d: as_text(assign_workers(assigned(s, d, "lpt").drop("worker"), 30, "hybrid", head=50)), greedy_sql(50))
 add("lpt_totals", lambda s, d: worker_loads(assigned(s, d, "lpt", p="house", g="part_dense"), 30).agg(F.count("*").alias("workers"), F.sum("load").alias("total_load"), F.sum("subtasks").alias("subtasks")), load_sql(DENSE, CATALOGUE["house"], f"select cast(30 as bigint) as workers, cast(sum(load) as bigint) as total_load, count(*) as subtasks from ({S.light_sql(fixed(CATALOGUE['house']), 30)})", more=",\n" + S.split_ctes(fixed(CATALOGUE["house"]), 30)))

@@ -8,13 +8,14 @@ from pyspark.sql import functions as F
 from motifspark.common import table
 from motifspark.functions import expressions as X
 from motifspark.operators import matcher as M
+from motifspark.operators import splitting
 from motifspark.operators.components import connected_components
 from motifspark.operators.graph import LabelledGraph
 from motifspark.plans.pattern import CATALOGUE
 from motifspark.streaming import windows as W
 
 from . import sqltext as S
-from .core import DENSE, QUERIES, THIN, _FOLLOW, add, graph
+from .core import _D, _FOLLOW, DENSE, PACKED, QUERIES, SNAKE, THIN, add, assigned, dealt_sql, fixed, graph, load_sql, prepared
 
 # graphs: their edges, vertices by label, and the pairs of labels
 _GRAPHS = {
@@ -103,4 +104,19 @@ add("stream_twin_sessions", lambda s, d: W.sessions(table(s, d, "events"), "2 ho
 k as (select user_id, ts, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as session from g)
 select user_id, min(ts) as start, count(*) as n from k group by user_id, session""")
 
+# aggregates and functions around loads and assignments
+_PLAN = fixed(_D)
+_SPLIT = ",\n" + S.split_ctes(_PLAN, 30)
+add("branch_load_product", lambda s, d: prepared(graph(s, d, "part_thin"), _D).loads.child_sum.filter("child_u in (1, 2)").groupBy("parent_v").agg(F.product("s").cast("long").alias("load"), F.count("*").alias("n")).filter("n = 2").select("parent_v", "load"), load_sql(THIN, _D, "select v as parent_v, load from l0"))
+add("balance_pivot", lambda s, d: assigned(s, d, "snake").select("worker", "load", F.lit("snake").alias("how")).unionByName(assigned(s, d, "prefix_sum").select("worker", "load", F.lit("prefix_sum").alias("how"))).groupBy("worker").pivot("how", ["snake", "prefix_sum"]).agg(F.sum("load").cast("long")).na.fill(0), f"with a as ({dealt_sql(SNAKE)}), b as ({dealt_sql(PACKED)})\nselect worker, cast(sum(s) as bigint) as snake, cast(sum(p) as bigint) as prefix_sum from (select worker, load as s, 0 as p from a union all select worker, 0, load from b) group by 1")
+add("load_percentiles", lambda s, d: splitting.split_prefixes(graph(s, d, "part_dense"), prepared(graph(s, d, "part_dense"), _D).loads, 30).rows().agg(*(F.round(F.expr(f"percentile(load, {p})"), 6).alias(f"p{int(100 * p)}") for p in (0.5, 0.9, 0.99))), load_sql(DENSE, _D, f"select round(quantile_cont(load, 0.5), 6) as p50, round(quantile_cont(load, 0.9), 6) as p90, round(quantile_cont(load, 0.99), 6) as p99 from ({S.light_sql(_PLAN, 30)})", more=_SPLIT))
+add("join_full_outer", lambda s, d: (lambda a, b: a.join(b, "vid", "full").select("vid", "low", "high"))(graph(s, d, "part_thin").degrees().filter("vid % 3 > 0").select("vid", F.col("degree").alias("low")), graph(s, d, "part_thin").degrees().filter("vid % 2 = 0").select("vid", F.col("degree").alias("high"))), f"with {THIN},\ng as materialized (select v.vid, count(a.src) as n from v left join arcs a on a.src = v.vid group by 1), x as (select vid, n as low from g where vid % 3 > 0), y as (select vid, n as high from g where vid % 2 = 0)\nselect vid, low, high from x full join y using (vid)")
+add("udf_common_neighbours", lambda s, d: (lambda g: (lambda n: g.arcs.filter("src_label = 0 and dst_label = 1").select("src", "dst").join(n.select(F.col("vid").alias("src"), F.col("nbrs").alias("x")), "src").join(n.select(F.col("vid").alias("dst"), F.col("nbrs").alias("y")), "dst").select("src", "dst", X.common_neighbours(F.col("x"), F.col("y")).alias("n")))(g.neighbours()))(graph(s, d, "part_thin")), f"with {THIN}\nselect t.src, t.dst, count(b.dst) as n from (select src, dst from arcs where sl = 0 and dl = 1) t join arcs a on a.src = t.src left join arcs b on b.src = t.dst and b.dst = a.dst group by 1, 2")
+add("udaf_makespan", lambda s, d: assigned(s, d, "lpt").agg(X.makespan(F.col("load"), 30).alias("most")), load_sql(THIN, _D, "select cast(max(n) as bigint) as most from (select sum(load) as n from g where k > 0 group by worker)", more=_SPLIT + ",\n" + S.dealt_ctes(S.light_sql(_PLAN, 30), 4, 30), recursive=True))
+add("arrow_label_summary", lambda s, d: X.label_summary(graph(s, d, "part_thin")), f"with {THIN}\nselect label, (select count(*) from v x where x.label = l.label) as vertices, (select count(*) from arcs where sl = l.label) as arcs from (select distinct label from v) l")
+add("arrow_widest_pair", lambda s, d: X.widest_pair(graph(s, d, "part_thin")), f"with {THIN}\nselect label, other, n from (select sl as label, dl as other, count(*) as n, row_number() over (partition by sl order by count(*) desc, dl) as r from arcs group by 1, 2) where r = 1")
+add("fn_math", lambda s, d: table(s, d, "part").select("p_partkey", F.pmod(F.lit(7) - F.col("p_size"), F.lit(5)).cast("int").alias("p"), F.expr("p_partkey div 7").alias("q"), F.ceil(F.col("p_size") / 4).alias("c"), F.round(F.log("p_size"), 6).alias("l"), F.greatest("p_size", F.lit(10)).alias("g"), F.try_multiply(F.col("p_partkey"), F.lit(2**61)).isNull().alias("over")), "select p_partkey, cast(((7 - p_size) % 5 + 5) % 5 as integer) as p, p_partkey // 7 as q, cast(ceil(p_size / 4) as bigint) as c, round(ln(p_size), 6) as l, greatest(p_size, 10) as g, p_partkey * 2305843009213693952::hugeint > 9223372036854775807 as over from part")
+add("fn_hashes", lambda s, d: table(s, d, "part").select("p_partkey", F.md5("p_brand").alias("m"), F.sha2("p_type", 256).alias("h")), "select p_partkey, md5(p_brand) as m, sha256(p_type) as h from part")
+add("fn_vectors", lambda s, d: table(s, d, "embeddings").select("vec_id", F.size("embedding").alias("n"), F.round(F.aggregate(F.transform("embedding", lambda x: x.cast("double")), F.lit(0.0), lambda a, x: a + x * x), 4).alias("squares")), "select vec_id, len(embedding) as n, round(list_sum(list_transform(cast(embedding as double[]), lambda x: x * x)), 4) as squares from embeddings")
+
 __all__ = ["QUERIES"]

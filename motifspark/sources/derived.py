@@ -123,16 +123,18 @@ def user_succession(spark: SparkSession, sf_dir: str, within_s: int | None = Non
     return LabelledGraph.of(top.select(F.col("user_id").alias("vid"), "label"), rows.select(F.col("user_id").alias("src"), F.col("to").alias("dst")), directed)
 
 
-def similar_vectors(spark: SparkSession, sf_dir: str, least: float = 0.25, blocks: int = 8) -> LabelledGraph:
-    """Vectors; an edge for a cosine of least or more, found by comparing blocks of vectors."""
+def similar_vectors(spark: SparkSession, sf_dir: str, least: float = 0.25, blocks: int | None = None) -> LabelledGraph:
+    """Vectors; an edge for a cosine of least or more. A limit that low has no exact way around comparing all: vectors are dealt
+    into blocks of about 500, and each pair of blocks is a join key of its own, so tasks stay small however many there are."""
     e = table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label")
+    blocks = blocks or max(4, -(-e.count() // 500))
     x = F.transform("embedding", lambda v: v.cast("double"))
     norm = F.sqrt(F.aggregate(x, F.lit(0.0), lambda s, v: s + v * v))
     unit = e.select("vec_id", x.alias("x"), norm.alias("n")).withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"))
-    left = unit.withColumn("c", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    right = unit.select(F.col("vec_id").alias("to"), F.col("x").alias("y"), F.col("n").alias("m"), F.col("b").alias("c"))
+    left = unit.withColumn("c", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).withColumnRenamed("b", "d")
+    right = unit.select(F.col("vec_id").alias("to"), F.col("x").alias("y"), F.col("n").alias("m"), F.col("b").alias("c")).withColumn("d", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
     dot = F.aggregate(F.zip_with("x", "y", lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
-    pairs = left.join(right, "c").filter(F.col("vec_id") < F.col("to")).filter(dot >= least * F.col("n") * F.col("m"))
+    pairs = left.join(right, ["c", "d"]).filter(F.col("vec_id") < F.col("to")).filter(dot >= least * F.col("n") * F.col("m"))
     return LabelledGraph.of(e.select(F.col("vec_id").alias("vid"), "label"), pairs.select(F.col("vec_id").alias("src"), F.col("to").alias("dst")))
 
 
@@ -182,8 +184,15 @@ _STORED: dict[tuple, LabelledGraph] = {}
 
 
 def stored(spark: SparkSession, sf_dir: str, name: str, **options) -> LabelledGraph:
-    """The graph with its arcs written, once for each Spark application, tables and options."""
+    """The graph with its arcs written, once for each Spark application, tables and options: tables that change under a path
+    need forget()."""
     key = (spark.sparkContext.applicationId, sf_dir, name, tuple(sorted(options.items())))
     if key not in _STORED:
         _STORED[key] = (synthetic(spark, **options) if name == "synthetic" else GRAPHS[name](spark, sf_dir, **options)).stored()
     return _STORED[key]
+
+
+def forget(sf_dir: str | None = None) -> None:
+    """Lets stored graphs (of a folder, or all) be made anew when they are asked for."""
+    for key in [k for k in _STORED if sf_dir in (None, k[1])]:
+        del _STORED[key]

@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from motifspark.operators.batch import match_batch
+from motifspark.operators.baselines import connected_edges, join, relation
 from motifspark.operators.graph import LabelledGraph
 
 
@@ -49,36 +50,95 @@ def simple_edges(edges: DataFrame, late: str) -> DataFrame:
 
 
 class DeltaMatcher:
-    """Embeddings that new edges complete, for foreachBatch: the batch's matches on the grown graph less those without a new
-    edge, each found in the batch of its last edge. Edges so far are a table that grows by each batch's new ones; a batch
-    number seen before is passed over, so a batch that is sent again doesn't count twice."""
+    """Embeddings that new edges complete, for foreachBatch. An embedding belongs to the batch of its last edge; there it is
+    found at its first new query edge: for each query edge, the new edges are joined with old ones for the query edges before
+    it and with all for those after it, so nothing old is matched again.
 
-    def __init__(self, vertices: DataFrame, patterns: dict, edges: DataFrame, out):
-        self.vertices, self.patterns, self.edges, self.out, self.last = vertices, patterns, edges, out, -1
+    Edges are kept by batch number in a folder: a batch that is sent again, also after a restart, writes the same and gives
+    the same rows with the same number, by which out() can replace what it had.
+    """
 
-    def __call__(self, batch: DataFrame, number: int) -> None:
-        if number <= self.last:
-            return
-        from motifspark.common import written
-
-        fresh = LabelledGraph.of(self.vertices, batch.select("src", "dst")).edges
-        grown = written(self.edges.unionByName(fresh).distinct(), "delta-edges")
-        new = match_batch(LabelledGraph(self.vertices, grown), self.patterns)
-        old = match_batch(LabelledGraph(self.vertices, self.edges), self.patterns)
-        self.out(new.exceptAll(old), number)
-        self.edges, self.last = grown, number
+    def __init__(self, vertices: DataFrame, patterns: dict, folder: str, out):
+        self.vertices, self.patterns, self.folder, self.out = vertices, patterns, folder, out
 
+    def __call__(self, batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        try:
+            kept = spark.read.schema("src long, dst long, batch long").parquet(self.folder)
+        except AnalysisException:  # nothing written yet
+            kept = spark.createDataFrame([], "src long, dst long, batch long")
+        old = kept.filter(F.col("batch") < number).select("src", "dst")
+        fresh = LabelledGraph.of(self.vertices, batch.select("src", "dst")).edges.join(old, ["src", "dst"], "left_anti")
+        path = f"{self.folder}/batch={number}"
+        fresh.write.mode("overwrite").parquet(path)
+        fresh = spark.read.schema("src long, dst long").parquet(path)
+        graphs = {k: LabelledGraph(self.vertices, e) for k, e in {"old": old, "new": fresh, "all": old.unionByName(fresh)}.items()}
+        rows = None
+        for i, q in self.patterns.items():
+            edges = connected_edges(q)
+            for k in range(len(edges)):
+                found = None
+                for j in _outwards(edges, k):  # from the new edge outwards, so that few rows are joined
+                    kind = "new" if j == k else "old" if j < k else "all"
+                    found = join(found, relation(graphs[kind], q, *edges[j]), q)
+                part = found.select(F.lit(i).alias("query_id"), F.concat_ws("-", *(F.col(f"m{u}") for u in range(q.size))).alias("m"))
+                rows = part if rows is None else rows.unionByName(part)
+        self.out(rows, number)
+
+
+def _outwards(edges: list[tuple[int, int]], first: int) -> list[int]:
+    """Positions of the edges, from the first one on, each touching one before."""
+    left, out, seen = [k for k in range(len(edges)) if k != first], [first], set(edges[first])
+    while left:
+        k = max(left, key=lambda k: (len(set(edges[k]) & seen), -k))
+        left.remove(k)
+        out.append(k)
+        seen |= set(edges[k])
+    return out
+
+
+def late_rows(query) -> int:
+    """How many rows a stream's operators dropped because they came after the watermark, over the progress that is kept."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
+def close_triangles(edges: DataFrame, colours: int = 3) -> DataFrame:
+    """cell, triangles: how many triangles arriving edges (src, dst) have closed so far, as state (applyInPandasWithState).
+
+    Vertices have colours by hash; a cell is three colours in order and keeps the edges between vertices of its colours. A
+    triangle is counted in the one cell of its own colours, so the cells' last values add up to the number of triangles.
+    """
+    import itertools
 
-def close_wedges(edges: DataFrame) -> DataFrame:
-    """vertex, triangles: for arriving edges keyed by their lower end, how many pairs of its higher neighbours are seen, kept
-    as state (applyInPandasWithState); a stateful twin of counting wedges."""
     import pandas as pd
 
+    cells = list(itertools.combinations_with_replacement(range(colours), 3))
+    of = [[k for k, c in enumerate(cells) if all(c.count(x) >= ab.count(x) for x in ab)] for ab in itertools.product(range(colours), repeat=2)]
+    colour = lambda c: F.pmod(F.xxhash64(c), F.lit(colours)).cast("int")
+    lists = F.array(*(F.array(*map(F.lit, x)) for x in of))
+    rows = edges.filter("src <> dst").select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b"))
+    rows = rows.select("a", "b", colour("a").alias("ca"), colour("b").alias("cb"))
+    rows = rows.withColumn("cell", F.explode(F.element_at(lists, F.col("ca") * colours + F.col("cb") + 1)))
+
     def step(key, frames, state):
-        known = set(state.get[0]) if state.exists else set()
+        ends, shades, n = state.get if state.exists else ([], [], 0)
+        ends, shades, near = list(ends), list(shades), {}
+        paint = dict(zip(ends, shades, strict=True))
+        for a, b in zip(ends[::2], ends[1::2], strict=True):
+            near.setdefault(a, set()).add(b)
+            near.setdefault(b, set()).add(a)
+        want = sorted(cells[key[0]])
         for f in frames:
-            known |= set(int(x) for x in f["dst"])
-        state.update((sorted(known),))
-        yield pd.DataFrame({"vertex": [key[0]], "wedges": [len(known) * (len(known) - 1) // 2]})
-
-    return edges.groupBy("src").applyInPandasWithState(step, "vertex long, wedges long", "known array<long>", "update", "NoTimeout")
+            for a, b, ca, cb in zip(*(map(int, f[c]) for c in ("a", "b", "ca", "cb")), strict=True):
+                if b in near.get(a, ()):
+                    continue
+                paint[a], paint[b] = ca, cb
+                n += sum(sorted((ca, cb, paint[c])) == want for c in near.get(a, set()) & near.get(b, set()))
+                near.setdefault(a, set()).add(b)
+                near.setdefault(b, set()).add(a)
+                ends += [a, b]
+                shades += [ca, cb]
+        state.update((ends, shades, n))
+        yield pd.DataFrame({"cell": [key[0]], "triangles": [n]})
+
+    return rows.groupBy("cell").applyInPandasWithState(step, "cell int, triangles long", "ends array<long>, shades array<long>, n long", "update", "NoTimeout")

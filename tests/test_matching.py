@@ -5,17 +5,17 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from motifspark import reference as R
-from motifspark.operators import baselines, filters, loads, measures, splitting
+from motifspark.operators import baselines, enumeration, filters, loads, measures, resident, search, splitting
 from motifspark.operators import matcher as M
 from motifspark.operators.assignment import assign_workers, balance, lpt, numbered, worker_loads
-from motifspark.operators.batch import match_batch, random_walks, walk_queries
+from motifspark.operators.batch import contains, match_batch, match_shapes, random_walks, walk_paths, walk_queries
 from motifspark.operators.enumeration import enumerate_prefixes
 from motifspark.operators.graph import LabelledGraph
 from motifspark.operators.index import build_index
 from motifspark.plans.pattern import CATALOGUE, QueryGraph
 from motifspark.plans.planner import bfs_tree, make_plan
 from motifspark.queries.core import DEMO, TREE8, demo, fixed, tree_demo
+from tests import reference as R
 
 
 def made(spark, n=40, m=140, labels=4, seed=1):
@@ -42,7 +42,10 @@ def test_decomposed(small, name):
     q = QueryGraph(tuple(x % 4 for x in q.labels), q.edges)
     want = sorted(R.embeddings(lab, edges, q))
     assert rows(M.match(g, q, workers=5)) == want
-    assert rows(M.match(g, q, workers=3, mode="arrow", assign="snake")) == want
+    assert rows(M.match(g, q, workers=3, place="tables", assign="snake")) == want
+    assert rows(M.match(g, q, mode="join")) == want
+    found = M.match(g, q, workers=4, load_model="sampled", with_worker=True)
+    assert rows(found.drop("worker")) == want and found.filter("worker not between 0 and 3").count() == 0
     assert M.count_matches(g, q, method="edge_join").first()[0] == len(want)
 
 
@@ -50,7 +53,10 @@ def test_decomposed(small, name):
 def test_methods_agree(small, method):
     lab, edges, g = small
     for q in (QueryGraph((0, 1, 2, 3, 0), CATALOGUE["house"].edges), QueryGraph((0, 1, 1, 2), CATALOGUE["diamond"].edges)):
-        assert rows(M.match(g, q, method=method)) == sorted(R.embeddings(lab, edges, q))
+        want = sorted(R.embeddings(lab, edges, q))
+        assert rows(M.match(g, q, method=method)) == want
+        if method in M.WORKED:
+            assert rows(M.match(g, q, method=method, place="tables")) == want
 
 
 @pytest.mark.parametrize("names", [("label",), ("label", "degree", "nlf", "mnd"), ("label", "core"), ("label", "khop"), ("label", "bijection")])
@@ -191,9 +197,10 @@ def test_assignment(small):
         if how == "lpt":
             assert r.most - r.least <= max(found.limit, 1)
     assert lpt([(1, 5), (2, 4), (3, 3), (4, 3)], 2) == {1: 0, 2: 1, 3: 1, 4: 0}
-    where = M.placed(assign_workers(base, 4, "lpt"), p.plan, 4)
-    for df in where.values():
-        assert df.filter(F.spark_partition_id() != F.col("worker")).count() == 0
+    placed = enumeration.finish_workers(assign_workers(base, 4, "lpt"), g, p.loads, 4)
+    assert placed.filter(F.spark_partition_id() != F.col("worker")).count() == 0
+    in_units = enumeration.finish_workers(assign_workers(base, 4, "lpt"), g, p.loads, 4, most=40)
+    assert rows(in_units) == rows(placed)
     w = M.worker_matches(g, p, assign_workers(base, 4, "lpt"), 4)
     assert w.agg(F.sum("matches")).first()[0] == M.match(g, p.plan.query, method="edge_join").count()
     assert worker_loads(assign_workers(base, 400, "lpt"), 400).count() == 400
@@ -201,7 +208,7 @@ def test_assignment(small):
     assert acc.filter("load < matches or q_error < 1").count() == 0
 
 
-def test_batches_and_walks(small):
+def test_batches_and_walks(spark, small):
     lab, edges, g = small
     qs = {i: QueryGraph((i, (i + 1) % 4, 2), ((0, 1), (1, 2), (0, 2))) for i in range(4)} | {8: QueryGraph((0, 1), ((0, 1),))}
     got = {}
@@ -209,12 +216,23 @@ def test_batches_and_walks(small):
         got.setdefault(r.query_id, set()).add(tuple(map(int, r.m.split("-"))))
     for i, q in qs.items():
         assert got.get(i, set()) == R.embeddings(lab, edges, q)
-    walks = random_walks(g, 5, 20)
-    for sparse in (True, False):
-        found = walk_queries(g, walks, 4, sparse)
+    for rows_ in (match_batch(g, qs, workers=3, place="tables"), match_shapes(g, qs)):
+        again = {}
+        for r in rows_.collect():
+            again.setdefault(r.query_id, set()).add(tuple(map(int, r.m.split("-"))))
+        assert again == got
+    paths = {}
+    for r in sorted(random_walks(g, 5, 25).collect()):
+        paths.setdefault(r.walk_id, []).append(r.vid)
+    assert walk_paths(g, 5, 25) == walk_paths(g, 5, 25, most=0) == paths
+    dense = made(spark, n=30, m=1200, labels=3)
+    for (la, ed, graph), size, sparse in (((lab, edges, g), 4, True), (dense, 6, True), (dense, 6, False)):
+        found = walk_queries(graph, size, sparse, 5)
         assert found
-        for q in found.values():
-            assert R.embeddings(lab, edges, q)
+        for w in found.values():
+            degree = 2 * len(w.query.edges) / size
+            assert (degree <= 3) == sparse and contains(graph, w)
+            assert w.vertices in R.embeddings(la, ed, w.query)
 
 
 def test_directed_and_edge_labels(spark):
@@ -236,10 +254,19 @@ def test_plans_avoid_products_and_read_pairs(small):
         text = M.match(g, q, method=method)._jdf.queryExecution().executedPlan().toString()
         assert "CartesianProduct" not in text and "BroadcastNestedLoopJoin" not in text
         assert "EqualTo(src_label" in text
-    p = M.prepare(g, q)
-    a = M.assigned_prefixes(p, splitting.split_prefixes(g, p.loads, 4), 4, "lpt")
-    text = M.placed(a, p.plan, 4)[1]._jdf.queryExecution().executedPlan().toString()
-    assert "passthrough" in text.lower()
+    spark = g.vertices.sparkSession
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        for found in (M.work(g, q, place="tables", workers=4).rows(), M.work(g, QueryGraph((0, 1, 2), ((0, 1), (1, 2))), place="memory", workers=4).rows()):
+            text = found._jdf.queryExecution().executedPlan().toString().lower()
+            last = text[: text.index("passthrough")]  # the plan is printed from its end
+            assert last.count("exchange") == 1 and "mapinarrow" in last and "join" not in last
+        text = M.match(g, q, method="hypercube")._jdf.queryExecution().executedPlan().toString().lower()
+        assert text.count("exchange") == 1
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert M.work(g, q, "serial").rows().rdd.getNumPartitions() == 1 == M.work(g, q, "serial", place="tables").rows().rdd.getNumPartitions()
 
 
 def test_shapes_of_the_reported_behaviour(small, spark):
@@ -258,3 +285,58 @@ def test_shapes_of_the_reported_behaviour(small, spark):
     ours = balance(assign_workers(numbered(splitting.split_prefixes(g, b, 6).rows()), 6), 6).first()
     assert ours.most - ours.least < naive.most - naive.least
     assert bfs_tree(q, 0).root == 0
+
+
+@pytest.mark.parametrize(("name", "refine"), [("diamond", "none"), ("house", "bottom_up"), ("house", "top_down"), ("diamond", "fixpoint"), ("binary_tree7", "none")])
+def test_arrays_and_tables_agree(small, name, refine):
+    """Index, loads, splits and assignments are the same in memory and by joins."""
+    _, _, g = small
+    q = QueryGraph(tuple(x % 4 for x in CATALOGUE[name].labels), CATALOGUE[name].edges)
+    for names in (("label", "degree", "nlf"), ("label", "degree")):
+        plan = fixed(q)
+        index = build_index(g, plan, names, refine)
+        b = loads.branch_loads(index)
+        r = resident.prepared(g, q, names, refine, given=plan.order, load_mode="bigint")
+        assert {u: [x.v for x in index.of(u).orderBy("v").collect()] for u in range(q.size)} == {u: s.tolist() for u, s in r.sets.items()}
+        assert rows(index.edges.select("child_u", "parent_v", "child_v")) == sorted((u, *x) for u, ab in r.edges.items() for x in zip(*(y.tolist() for y in ab), strict=True))
+        assert rows(b.branch_load) == sorted((u, *x) for u, vl in r.loads.items() for x in zip(*(y.tolist() for y in vl), strict=True))
+        assert b.total() == r.total()
+    for how in ("lpt", "snake", "prefix_sum", "naive", "hybrid"):
+        s = resident.split(r.built(), r, 6)
+        images = [tuple(None if v == search.NONE else v for v in m) for m in s.m.tolist()]
+        mine = dict(zip(images, zip(s.load.tolist(), resident.assign(s, 6, how, 5).tolist(), strict=True), strict=True))
+        other = assign_workers(numbered(splitting.split_prefixes(g, b, 6).rows()), 6, how, head=5 if how == "hybrid" else 1000)
+        assert mine == {tuple(x.m): (x.load, x.worker) for x in other.collect()}
+
+
+def test_small_rooms_cut_blocks(small, monkeypatch):
+    lab, edges, g = small
+    q = QueryGraph((0, 1, 2, 3, 0), CATALOGUE["house"].edges)
+    r = resident.prepared(g, q)
+    root = r.plan.tree.root
+    want = sorted(R.embeddings(lab, edges, q))
+    for room in (1, 5, 1 << 18):
+        monkeypatch.setattr(search, "ROOM", room)
+        found = [tuple(x) for m in r.built().finish({root: r.sets[root]}, 1) for x in zip(*(m[u].tolist() for u in range(q.size)), strict=True)]
+        assert sorted(found) == want
+
+
+def test_times_and_limits(small):
+    lab, edges, g = small
+    q = QueryGraph((0, 1, 2, 3, 0), CATALOGUE["house"].edges)
+    n = len(R.embeddings(lab, edges, q))
+    a, b = measures.timed(g, q, workers=3, repeats=2), measures.timed(g, q, "serial", repeats=1)
+    assert a.matches == b.matches == n and a.finite and a.total_ms >= a.enum_ms > 0 and a.worker_max >= a.worker_min >= 0 and a.cpu_ms > 0 and a.speedup(b) > 0
+    assert not measures.timed(g, q, "edge_join", repeats=1, limit_s=0.001).finite
+    both = measures.over_set(g, {0: q, 1: CATALOGUE["wedge"]}, repeats=1)
+    assert both.runs == 2 and both.matches >= n
+
+
+def test_sparse_large_loads_are_exact(small):
+    """Loads beyond 64 bits, in memory."""
+    _, _, g = small
+    q = QueryGraph((0,) + (1, 2, 3) * 30, tuple((0, i) for i in range(1, 91)))
+    r = resident.build(q, make_plan(q, root=0), resident.arcs_of(g, q), resident.start_sets(g, q, resident.arcs_of(g, q), ("label",)), "none")
+    assert isinstance(int(r.total()), int) and int(r.total()) > 2**63
+    with pytest.raises(OverflowError):
+        resident.build(q, make_plan(q, root=0), resident.arcs_of(g, q), resident.start_sets(g, q, resident.arcs_of(g, q), ("label",)), "none", "bigint")
