@@ -80,7 +80,7 @@ def _together(g: LabelledGraph, small: dict, splits: list, workers: int) -> Data
                         joined = pa.compute.binary_join_element_wise(*cols, "-")
                         yield pa.RecordBatch.from_arrays([pa.array(np.full(rows.num_rows, i, np.int32)), joined], names=["query_id", "m"])
 
-    return spark.createDataFrame(pa.concat_tables(parts)).repartitionById(workers, "worker").mapInArrow(run, RESULT)
+    return spark.createDataFrame(pa.concat_tables(parts).combine_chunks()).repartitionById(workers, "worker").mapInArrow(run, RESULT)
 
 
 def match_shapes(g: LabelledGraph, queries: dict[int, QueryGraph]) -> DataFrame:

@@ -191,9 +191,11 @@ def build(q: QueryGraph, plan: Plan, arcs: dict, sets: dict[int, np.ndarray], re
             s = np.add.reduceat(each, at) if len(at) else np.zeros(0, kind)
             sums[w] = a[at], s
             both, i, j = np.intersect1d(v, a[at], assume_unique=True, return_indices=True)
+            if kind is np.int64 and len(at):
+                about = np.add.reduceat(each.astype(np.float64), at)
+                if max(about.max(), (load[i].astype(np.float64) * about[j]).max(initial=0)) > 2.0**62:
+                    raise OverflowError("loads don't fit 64 bits: use decimal or double")
             v, load = both, load[i] * s[j]
-        if kind is np.int64 and len(load) and np.log2(load.astype(np.float64)).max(initial=0) > 62:
-            raise OverflowError("loads don't fit 64 bits: use decimal or double")
         loads[u] = v, load
     return Resident(plan, sets, edges, closing, loads, sums)
 

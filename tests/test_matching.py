@@ -266,7 +266,8 @@ def test_plans_avoid_products_and_read_pairs(small):
         assert text.count("exchange") == 1
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
-    assert M.work(g, q, "serial").rows().rdd.getNumPartitions() == 1 == M.work(g, q, "serial", place="tables").rows().rdd.getNumPartitions()
+    wedge = QueryGraph((0, 1, 2), ((0, 1), (1, 2)))
+    assert M.work(g, wedge, "serial").rows().rdd.getNumPartitions() == 1 == M.work(g, wedge, "serial", place="tables").rows().rdd.getNumPartitions()
 
 
 def test_shapes_of_the_reported_behaviour(small, spark):

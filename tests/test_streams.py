@@ -59,7 +59,7 @@ def test_triangles_are_closed(spark, tmp_path):
 
 
 def test_late_rows_are_counted(spark, tmp_path):
-    times = ["2024-01-01 10:00", "2024-01-02 10:00", "2024-01-01 11:00", "2024-01-03 00:00"]
+    times = ["2024-01-01 10:00", "2024-01-02 10:00", "2024-01-02 10:01", "2024-01-01 11:00", "2024-01-03 00:00"]
     for k, t in enumerate(times):
         spark.createDataFrame([(k, datetime.fromisoformat(t), "x")], "event_id long, ts timestamp, event_type string").coalesce(1).write.mode("append").parquet(str(tmp_path / "b"))
     stream = spark.readStream.schema("event_id long, ts timestamp, event_type string").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "b"))
