@@ -77,7 +77,6 @@ def pipeline(spark, sf_dir):
 
 
 QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_token_counts, op3_quality, op4_fingerprints, op5_substring_dedup, op6_sharding, op7_transport_streams, op8_token_ids, op9_sentencepiece, op10_mixing, pipeline)}
-ORACLES: dict[str, str] = {}
 
 
 def queries():
@@ -85,4 +84,6 @@ def queries():
 
 
 def oracle_sql():
-    return dict(ORACLES)
+    from .repeats import REMOVED_SQL
+
+    return {"op5_substring_dedup": REMOVED_SQL}

@@ -263,6 +263,18 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, rounds: int = ROUNDS,
     return _keyed(docs).join(spans, ["doc_id", "tag"], "left").select("doc_id", "text", "spans").mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
+#: remove_repeats(documents) from its definition: every window written out and counted. Windows are told apart by md5 of
+#: their words, joined by a space, which no word holds.
+REMOVED_SQL = f"""with d as materialized (select row_number() over () as r, doc_id, regexp_extract_all(coalesce("text", ''), '{WORD}') as ws from documents),
+starts as (select r, ws, unnest(range(1, len(ws) - {WINDOW - 2})) as i from d where len(ws) >= {WINDOW}),
+windows as materialized (select r, i, md5(array_to_string(ws[i : i + {WINDOW - 1}], ' ')) as k from starts),
+again as (select k from windows group by k having count(*) > 1),
+gone as (select distinct w.r, w.i + o.range as j from windows w join again using (k) cross join range({WINDOW}) o),
+words as (select r, unnest(ws) as word, unnest(range(1, len(ws) + 1)) as j from d),
+sums as (select r, count(*) as n, count(gone.j) as removed, string_agg(word, ' ' order by j) filter (gone.j is null) as kept from words left join gone using (r, j) group by r)
+select doc_id, coalesce(n, 0) as n_words, coalesce(removed, 0) as n_removed, sha256(coalesce(kept, '')) as kept_sha256 from d left join sums using (r)"""
+
+
 def without_repeats(docs: DataFrame, window: int = WINDOW, rounds: int = ROUNDS, seed: int = 0) -> DataFrame:
     """docs with the repeated words removed from text, and n_chars (if there) of what is left; other texts unchanged."""
     own_id, own_tag, own_spans = (unused(docs, n) for n in ("_id", "_tag", "_spans"))

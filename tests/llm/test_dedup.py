@@ -165,6 +165,22 @@ def test_repeats_of_many_texts_under_one_id(spark, doc_id):
     assert kept == Counter(r[3] for r in brute(rows))
 
 
+def test_sql_of_repeats_matches_brute_force():
+    import duckdb
+    import pandas as pd
+
+    from motifspark.llm.repeats import REMOVED_SQL
+
+    rng = random.Random(5)
+    passage = " ".join(f"p{i}" for i in range(50))
+    rows = [(i, " ".join(rng.choice("abcdef") * rng.randint(1, 3) for _ in range(rng.randint(0, 90)))) for i in range(30)]
+    rows += [(40, passage), (41, f"x {passage}  y"), (42, "same " * 80), (43, None), (44, ""), (45, "\u00e4\u2003b\x0bc"), (None, passage), (41, f"x {passage}  y")]
+    con = duckdb.connect()
+    con.register("documents", pd.DataFrame({"doc_id": pd.array([r[0] for r in rows], "Int64"), "text": pd.array([r[1] for r in rows], "string")}))
+    key = lambda r: tuple(str(x) for x in r)
+    assert sorted(con.execute(REMOVED_SQL).fetchall(), key=key) == sorted(brute(rows), key=key)
+
+
 def test_repeats_keep_columns(spark):
     docs = spark.createDataFrame([(1, "a b", 3, "q"), (2, None, None, "r"), (3, "p " * 50, 100, "s"), (4, "p " * 50 + "end", 103, "t")], "doc_id long, text string, n_chars long, spans string")
     got = {r.doc_id: r for r in without_repeats(docs).collect()}
